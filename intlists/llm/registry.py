@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ("url_filters", "quality_rules", "bpe")
+MODULES = ("topk", "packing", "quality_rules", "license_scan", "url_filters", "quality_fm", "bpe")
 
 
 def _all(name: str) -> dict:
