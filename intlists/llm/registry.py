@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ("topk", "packing", "quality_rules", "suffix_array", "recompression", "license_scan", "url_filters", "quality_fm", "bpe")
+MODULES = ("neardup", "topk", "packing", "quality_rules", "suffix_array", "recompression", "license_scan", "url_filters", "quality_fm", "bpe")
 
 
 def _all(name: str) -> dict:
