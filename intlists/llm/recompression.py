@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from intlists.llm.common import POWERS_A, POWERS_B, documents, mix64, range_hashes, word_hashes, words_of
-from intlists.llm.repeats import HOT, Kind, merged, repeated_windows
+from intlists.llm.repeats import HOT, Kind, merged, with_ranges
 from intlists.llm.suffix_array import sliding_min
 
 SIZE, CAPS = 50, (4, 8, 16)
@@ -122,27 +122,22 @@ def blocks(data: np.ndarray, offs: np.ndarray, size: int = SIZE, caps=CAPS):
     _cover(best, first[rest], last[rest], value[rest])
 
     x = np.arange(n)
-    anchor = (best & _U(0xFFFFFFFF)).astype(np.int64)
-    part = np.zeros(n, np.int64)
     bare = best == top
-    step = max(1, size // 3)
-    if (inside & bare).any():  # the smallest word, in parts of windows near it
+    place = lo[np.where(bare, 0, best & _U(0xFFFFFFFF)).astype(np.int64)]
+    if (inside & bare).any():  # the smallest word
         small = sliding_min((mix64(words) & _U(0xFFFFFFFF00000000)) | np.arange(len(words), dtype=_U), size)
-        near = (small & _U(0xFFFFFFFF)).astype(np.int64)
-        anchor = np.where(bare, near, anchor)
-        part = np.where(bare, 1 + (near - x) // step, 0)
+        place = np.where(bare, (small & _U(0xFFFFFFFF)).astype(np.int64), place)
+    step = max(1, size // 3)
+    part = (place - x) // step * 2 + bare
     fresh = np.ones(n + 1, bool)
-    fresh[1:-1] = (anchor[1:] != anchor[:-1]) | (part[1:] != part[:-1]) | ~inside[:-1]
+    fresh[1:-1] = (place[1:] != place[:-1]) | (part[1:] != part[:-1]) | ~inside[:-1]
     starts = np.flatnonzero(inside & fresh[:-1])
     ends = np.flatnonzero(inside & (fresh[1:] | ~np.append(inside[1:], False)))
-    a, p, many = anchor[starts], part[starts], ends - starts + 1
-    sym = np.where(p == 0, a, 0)
-    word = a - (p - 1) * step
-    place = np.where(p == 0, lo[sym], a)
-    c0, c1 = np.where(p == 0, lo[sym], word), np.where(p == 0, hi[sym], word - step + 1 + size)
-    key = mix64(range_hashes(words, c0, c1, POWERS_A) + p.astype(_U) * _U(0x9E3779B97F4A7C15))
+    a, p, many = place[starts], part[starts], ends - starts + 1
+    core = a - (p >> 1) * step
+    key = mix64(range_hashes(words, core, core - step + 1 + size, POWERS_A) + p.astype(_U) * _U(0x9E3779B97F4A7C15))
     ctx = range_hashes(words, starts, starts + many - 1 + size, POWERS_A)
-    ctx = mix64(ctx + ((place - starts).astype(_U) << _U(20)) + many.astype(_U))
+    ctx = mix64(ctx + ((a - starts).astype(_U) << _U(20)) + many.astype(_U))
     doc = np.searchsorted(begin, starts, "right") - 1
     return key, ctx, doc, starts - begin[doc], many
 
@@ -203,9 +198,10 @@ def resolve(groups, size: int = SIZE):
 KIND = Kind(blocks, contents, window_hashes, resolve, by_document=True)
 
 
-def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SIZE, hot: int = HOT, columns: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, n_words, n_removed, kept (the other words, joined by one space) of
-    every document, and further `columns` as they are."""
+def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SIZE, hot: int = HOT, columns: tuple[str, ...] = (), verbatim: bool = False) -> DataFrame:
+    """doc_id, n_words, n_removed, kept (the other words, joined by one space; with
+    `verbatim`, texts that lose nothing as they are) of every document, and
+    further `columns` as they are."""
     kind = KIND
     if size != SIZE:
         caps = tuple(c for c in CAPS if c < size)
@@ -222,11 +218,11 @@ def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size
                 kept = [w for a, b in zip(edges[::2], edges[1::2], strict=True) for w in words[a:b]]
                 out[0].append(len(words))
                 out[1].append(len(words) - len(kept))
-                out[2].append(b" ".join(kept).decode())
+                out[2].append(text if verbatim and not spans else b" ".join(kept).decode())
             arrays = [batch.column(0), *(pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int64(), pa.string()), strict=True)), *batch.columns[3:]]
             yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "n_words", "n_removed", "kept", *columns])
 
-    found = rows.join(repeated_windows(rows.select("doc_id", "text"), kind, hot), "doc_id", "left").select("doc_id", "text", "ranges", *(f"own_{c}" for c in columns))
+    found = with_ranges(rows, kind, hot).select("doc_id", "text", "ranges", *(f"own_{c}" for c in columns))
     kinds = dict(docs.dtypes)
     return found.mapInArrow(run, "doc_id bigint, n_words bigint, n_removed bigint, kept string" + "".join(f", `{c}` {kinds[c]}" for c in columns))
 

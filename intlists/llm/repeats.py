@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from intlists.llm.common import materialise, text_chunks
 
 #: Distinct contexts of a key beyond which its windows are dealt out one by one.
-HOT = 4096
+HOT = 8192
 
 
 @dataclass(frozen=True)
@@ -58,11 +58,20 @@ def _rows(docs: DataFrame, kind: Kind) -> DataFrame:
             ids = np.asarray(batch.column(0))
             for row, data, offs in text_chunks(batch.column(1)):
                 key, ctx, doc, first, n = kind.blocks(data, offs)
+                # Equal blocks in a row (text of a short period) are one row that stands for `times` blocks.
+                fresh = np.ones(len(key), bool)
+                for v in (key, ctx, doc, n):
+                    fresh[1:] &= v[1:] == v[:-1]
+                fresh[1:] = ~(fresh[1:] & (first[1:] == first[:-1] + n[:-1]))
+                at = np.flatnonzero(fresh)
+                times = np.diff(np.append(at, len(key)))
+                key, ctx, doc, place = key[at], ctx[at], doc[at], (first[at].astype(np.int64) << 16) | n[at]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(key.view(np.int64)), pa.array(ctx.view(np.int64)), pa.array(ids[row + doc]), pa.array((first.astype(np.int64) << 16) | n)], names=["key", "ctx", "doc_id", "at"]
+                    [pa.array(key.view(np.int64)), pa.array(ctx.view(np.int64)), pa.array(ids[row + doc]), pa.array(place), pa.array(times.astype(np.int32))],
+                    names=["key", "ctx", "doc_id", "at", "times"],
                 )
 
-    return docs.mapInArrow(run, "key bigint, ctx bigint, doc_id bigint, at bigint")
+    return docs.mapInArrow(run, "key bigint, ctx bigint, doc_id bigint, at bigint, times int")
 
 
 def _per_document(rows: DataFrame, docs: DataFrame, run, schema: str) -> DataFrame:
@@ -104,12 +113,11 @@ def _groups(kind: Kind, weigh: int = 1 << 20):
 
 
 def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
-    """doc_id and `ranges`, an array of (a, b): windows a to b - 1 repeat. docs: doc_id, text."""
-    docs = docs.where(F.col("doc_id").isNotNull())
+    """doc_id and `ranges`, an array of (a, b): windows a to b - 1 repeat. docs: doc_id (not null), text."""
     rows = _rows(docs, kind)
     keys = rows.groupBy("key").agg(
-        F.count("*").alias("n"), F.min("ctx").alias("c0"), F.max("ctx").alias("c1"),
-        *([F.min("doc_id").alias("d0"), F.max("doc_id").alias("d1")] if kind.by_document else []),
+        F.min("ctx").alias("c0"), F.max("ctx").alias("c1"),
+        *([F.min("doc_id").alias("d0"), F.max("doc_id").alias("d1")] if kind.by_document else [F.sum("times").alias("n")]),
     )
     keys = keys.where((F.col("d0") < F.col("d1")) if kind.by_document else (F.col("n") > 1))
     least = F.col("d0") if kind.by_document else F.lit(None).cast("bigint")
@@ -117,12 +125,13 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
     found = materialise(rows.join(keys, "key"))
 
     even = found.where("even")
+    first, count = F.shiftright("at", 16), F.col("at").bitwiseAND(65535)
     even = (even.where(F.col("doc_id") > F.col("least")) if kind.by_document else even).select(
-        "doc_id", F.shiftright("at", 16).alias("a"), (F.shiftright("at", 16) + F.col("at").bitwiseAND(65535)).alias("b")
+        "doc_id", first.alias("a"), (first + count * F.col("times")).alias("b")
     )
     odd = found.where(~F.col("even"))
     reps = odd.groupBy("key", "ctx").agg(
-        F.min(F.struct("doc_id", "at")).alias("x"), F.max("doc_id").alias("most"), F.count("*").alias("weight")
+        F.min(F.struct("doc_id", "at")).alias("x"), F.max("doc_id").alias("most"), F.sum("times").alias("weight")
     ).select("key", "ctx", F.col("x.doc_id").alias("doc_id"), F.col("x.at").alias("at"), "most", "weight")
     reps = materialise(reps)
     crowds = reps.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("key")
@@ -162,13 +171,26 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
         single = single.drop("doc_id", "most", "weight").join(same, ["h1", "h2"])
         solved = solved.unionByName(single.select("key", "ctx", "a", (F.col("a") + 1).alias("b"), "least"))
 
-    back = odd.select("key", "ctx", "doc_id", F.shiftright("at", 16).alias("first")).join(solved, ["key", "ctx"])
+    back = odd.select("key", "ctx", "doc_id", first.alias("first"), count.alias("n"), "times").join(solved, ["key", "ctx"])
     if kind.by_document:
         back = back.where(F.col("doc_id") > solved["least"])
-    back = back.select("doc_id", (F.col("first") + F.col("a")).alias("a"), (F.col("first") + F.col("b")).alias("b"))
+    whole = F.array(F.struct(F.col("first").alias("a"), (F.col("first") + F.col("n") * F.col("times")).alias("b")))
+    each = F.transform(
+        F.sequence(F.lit(0), F.col("times") - 1),
+        lambda k: F.struct((F.col("first") + k * F.col("n") + F.col("a")).alias("a"), (F.col("first") + k * F.col("n") + F.col("b")).alias("b")),
+    )
+    back = back.select("doc_id", F.inline(F.when((F.col("a") == 0) & (F.col("b") == F.col("n")), whole).otherwise(each)))
     return even.unionByName(back).groupBy("doc_id").agg(F.collect_list(F.struct("a", "b")).alias("ranges"))
 
 
+def with_ranges(rows: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
+    """rows (doc_id, text, ...) and their `ranges`. Both joins of the texts deal them
+    out alike, so Spark shuffles them once."""
+    named = rows.where(F.col("doc_id").isNotNull())
+    found = named.join(repeated_windows(named.select("doc_id", "text"), kind, hot), "doc_id", "left").select(*rows.columns, "ranges")
+    return found.unionByName(rows.where(F.col("doc_id").isNull()).withColumn("ranges", F.lit(None).cast("array<struct<a:bigint,b:bigint>>")))
+
+
 def merged(ranges, size: int, limit: int) -> list[tuple[int, int]]:
     """Units covered by the windows of `ranges`, as disjoint sorted [start, end)."""
     out: list[list[int]] = []

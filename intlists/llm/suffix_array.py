@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from intlists.llm.common import POWERS_A, POWERS_B, documents, mix64, range_hashes
-from intlists.llm.repeats import HOT, Kind, merged, repeated_windows
+from intlists.llm.repeats import HOT, Kind, merged, with_ranges
 
 SIZE, GRAM, STEP = 400, 16, 128
 #: A random number for each byte value, so that prefix sums hash more than a plain polynomial.
@@ -276,8 +276,7 @@ def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size
                 out[3].append(b"".join(raw[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True)))
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in out[:3]), pa.array(out[3], pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    found = docs.join(repeated_windows(docs, kind, hot), "doc_id", "left").select("doc_id", "text", "ranges")
-    return found.mapInArrow(run, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary")
+    return with_ranges(docs, kind, hot).mapInArrow(run, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary")
 
 
 def op5_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
