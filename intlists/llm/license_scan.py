@@ -5,8 +5,8 @@ each notice may be found with up to `errors` edits; cut into `errors` + 1 parts,
 at least one part must stand unchanged in any such place (pigeonhole), so one
 Aho-Corasick pass over the text finds all seeds. Around the seeds the regex
 library's bounded-error matching verifies the notice and reports its span and
-number of edits. Seeds of one notice that lie close together are verified
-together, so a text of nothing but seeds costs one scan.
+number of edits. A window is as long as its notice, so the work is linear in the
+number of seeds.
 
 Null and empty texts have no words, labels or spans and a score of 0. Repeated
 rows give repeated results, an empty table an empty one; texts are scanned whole;
@@ -62,33 +62,44 @@ def _scanner():
     for seed, uses in seeds.items():
         machine.add_word(seed, (len(seed), uses))
     machine.make_automaton()
-    checks = [regex.compile(rf"(?b)(?:{regex.escape(n)}){{e<={e}}}") for n, _, e in NOTICES]
+    checks = [regex.compile(rf"(?e)(?:{regex.escape(n)}){{e<={e}}}") for n, _, e in NOTICES]
     return machine, checks
 
 
 def fuzzy_notices(text: str) -> list[tuple[int, int, int, int]]:
-    """(notice, start, end, edits) in a lower-case text of single-spaced words; ends are exclusive."""
+    """(notice, start, end, edits) in a lower-case text of single-spaced words; ends are
+    exclusive. Each seed has a window of the notice's length and its errors; of
+    matches of one notice that overlap, the one with the fewest edits counts."""
     machine, checks = _scanner()
-    windows: dict[int, list[list[int]]] = {}
+    windows: dict[int, dict[int, int]] = {}
     for end, (length, uses) in machine.iter(text):
         for k, at in uses:
             notice, _, errors = NOTICES[k]
-            a = max(0, end - length + 1 - at - errors)
-            b = min(len(text), end - length + 1 - at + len(notice) + errors)
-            own = windows.setdefault(k, [])
-            if own and a <= own[-1][1]:
-                own[-1][1] = max(own[-1][1], b)
-            else:
-                own.append([a, b])
+            start = end - length + 1 - at
+            # Seeds whose places differ by less than the errors share a window.
+            a = max(0, start - errors) // (errors + 1) * (errors + 1)
+            windows.setdefault(k, {})[a] = min(len(text), a + len(notice) + 3 * errors + 1)
     found = []
     for k, spans in windows.items():
-        # A place needs more than its seed: half of the notice's words must be near before the costly check.
         words = NOTICES[k][0].split()
-        for a, b in spans:
+        best: tuple[int, int, int] | None = None
+        for a, b in sorted(spans.items()):
             part = text[a:b]
+            # A place needs more than its seed: half of the notice's words must be near before the costly check.
             if sum(w in part for w in words) * 2 < len(words):
                 continue
-            found += [(k, a + m.start(), a + m.end(), sum(m.fuzzy_counts)) for m in checks[k].finditer(part)]
+            m = checks[k].search(part)
+            if not m:
+                continue
+            new = (a + m.start(), a + m.end(), sum(m.fuzzy_counts))
+            if best and new[0] < best[1]:
+                best = min(best, new, key=lambda x: (x[2], x[0]))
+                continue
+            if best:
+                found.append((k, *best))
+            best = new
+        if best:
+            found.append((k, *best))
     return found
 
 
