@@ -70,7 +70,7 @@ def bytes_pfor_width(arr, w) -> Column:
     bits, and for each exception a position byte and its high bits as varbyte."""
     w = _col(w)
     low = F.ceil(F.size(_col(arr)) * w / 8)
-    high = lambda v: F.shiftright(v, w.cast("int"))
+    high = lambda v: F.call_function("shiftright", v, w.cast("int"))
     extra = _total(F.filter(_col(arr), lambda v: high(v) > 0), lambda v: 1 + F.ceil(bit_length32(high(v)) / 7))
     return (2 + low + extra).cast("bigint")
 
