@@ -24,6 +24,7 @@ are read, so further columns can't clash.
 
 from __future__ import annotations
 
+import json
 import math
 import zlib
 from functools import lru_cache
@@ -39,12 +40,13 @@ from intlists.llm.common import documents, materialise
 CAPACITY, END_ID = 1024, 2
 #: Pieces that a partition starts with, on average, and partitions that share a pool.
 PER_PARTITION, POOL = 20_000, 8
-#: Token strings whose ids a worker remembers.
-REMEMBERED = 200_000
 
 
 @lru_cache(maxsize=2)
 def _tokenizer(path: str):
+    import os
+
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"  # Spark already runs a worker a core
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path)
@@ -52,26 +54,43 @@ def _tokenizer(path: str):
     return t
 
 
-class CachedEncoder:
-    """Ids as little-endian uint32 bytes. The vocabulary never merges across the
-    pre-splitter's matches, so each distinct match is encoded once and remembered."""
+def _bytes_of() -> dict[str, int]:
+    """The characters that byte-level vocabularies write for the 256 bytes."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
+
+
+@lru_cache(maxsize=2)
+def encoder(path: str, pattern: str):
+    """A function from a text to its ids (uint32) under the tokenizers file `path`.
+
+    If the file's merges, in order, make ids in ascending order (checked here),
+    merging by lowest id is the same as merging by the list, and tiktoken does it
+    several times faster; other files are encoded by the tokenizers library."""
+    import tiktoken
+
+    from intlists.llm.bpe import SPLIT_CHARS, safe_pieces
 
-    def __init__(self, path: str, pattern: str):
-        import regex
+    tokenizer = _tokenizer(path)
+    with open(path, encoding="utf-8") as f:
+        model = json.load(f)["model"]
+    vocab, back = model["vocab"], _bytes_of()
+    made = [vocab.get("".join(m.split(" ") if isinstance(m, str) else m)) for m in model["merges"]]
+    single = [vocab.get(c) for c in back]
+    ordered = None not in made and None not in single and made == sorted(set(made)) and max(single) < made[0]
+    if not ordered or model.get("byte_fallback") or model.get("continuing_subword_prefix") or model.get("end_of_word_suffix"):
+        return lambda text: np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
+    known = set(made) | set(single)
+    ranks = {bytes(map(back.__getitem__, t)): i for t, i in vocab.items() if i in known}
+    fast = tiktoken.Encoding("from-file", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_to_numpy
 
-        self.encode_batch = _tokenizer(path).encode_batch_fast
-        self.split = regex.compile(pattern).findall
-        self.known: dict[str, bytes] = {}
+    def encode(text: str) -> np.ndarray:
+        if len(text) <= SPLIT_CHARS:
+            return fast(text, disallowed_special=()).astype("<u4", copy=False)
+        return np.concatenate([fast(t, disallowed_special=()) for t in safe_pieces(text)]).astype("<u4", copy=False)
 
-    def __call__(self, text: str) -> bytes:
-        parts = self.split(text)
-        if len(self.known) > REMEMBERED:
-            self.known.clear()
-        new = [p for p in set(parts) if p not in self.known]
-        if new:
-            for p, e in zip(new, self.encode_batch(new, add_special_tokens=False), strict=True):
-                self.known[p] = np.array(e.ids, "<u4").tobytes()
-        return b"".join(map(self.known.__getitem__, parts))
+    return encode
 
 
 def cut(n: int, capacity: int = CAPACITY) -> list[tuple[int, int]]:
@@ -86,11 +105,11 @@ def pieces(docs: DataFrame, path: str, pattern: str, capacity: int = CAPACITY, e
     """doc_id, piece, start, length, ids_crc32 of every piece of every document."""
 
     def run(batches):
-        encode, end = CachedEncoder(path, pattern), np.array([end_id], "<u4").tobytes()
+        encode, end = encoder(path, pattern), np.array([end_id], "<u4").tobytes()
         for batch in batches:
             out: list[list] = [[], [], [], [], []]
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                raw = encode(text.as_py() or "") + end
+                raw = encode(text.as_py() or "").tobytes() + end
                 for k, (start, length) in enumerate(cut(len(raw) // 4, capacity)):
                     for column, v in zip(out, (key, k, start, length, zlib.crc32(raw[4 * start : 4 * (start + length)])), strict=True):
                         column.append(v)

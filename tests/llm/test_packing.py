@@ -15,18 +15,22 @@ def direct(text):
     return packing._tokenizer(PATH).encode(text, add_special_tokens=False).ids + [2]
 
 
-def test_cached_encoder_equals_the_tokenizer():
+def test_encoder_equals_the_tokenizer():
     rng = random.Random(1)
-    parts = ["a", "é", " ", "\n", "\t", ".", "1", "'s", " ll", " ", "　", "  ", "ñ", "!!", "<|endoftext|>", "\r\n", "日本", "😀"]
-    texts = ["".join(rng.choices(parts, k=rng.randint(0, 30))) for _ in range(3000)]
-    e = packing.CachedEncoder(PATH)
-    old, packing.REMEMBERED = packing.REMEMBERED, 500
-    try:
-        got = [r for i in range(0, len(texts), 64) for r in e(texts[i : i + 64])]
-    finally:
-        packing.REMEMBERED = old
-    for t, r in zip(texts, got):
-        assert np.frombuffer(r, "<u4").tolist() + [2] == direct(t), repr(t)
+    parts = ["a", "é", " ", "\n", "\t", ".", "1", "'s", " ll", "\u00a0", "\u3000", "  ", "ñ", "!!", "<|endoftext|>", "\r\n", "日本", "😀"]
+    e = packing.encoder(PATH, _tokenizer_assets.PATTERN)
+    for _ in range(3000):
+        t = "".join(rng.choices(parts, k=rng.randint(0, 30)))
+        assert e(t).tolist() + [2] == direct(t), repr(t)
+    vocab = packing._tokenizer(PATH).get_vocab()
+    for t in rng.sample(sorted(vocab), 5000):  # every token, as text, again
+        try:
+            t = bytes(map(packing._bytes_of().__getitem__, t)).decode()
+        except (KeyError, UnicodeDecodeError):
+            continue
+        assert e(t).tolist() + [2] == direct(t), repr(t)
+    long = "".join(rng.choices(parts, k=50_000))
+    assert e(long).tolist() + [2] == direct(long)
 
 
 def test_cut():
@@ -72,7 +76,7 @@ def test_every_piece_has_its_place(spark, per, monkeypatch):
     words = ["alpha", "beta", "gamma", "d", "ε", "longer-word", "x1"]
     texts = [" ".join(rng.choices(words, k=rng.choice([0, 1, 5, 40, 200, 900, 2500]))) for _ in range(400)] + [None, "", "same", "same"]
     rows = [(i, t, "c") for i, t in enumerate(texts)] + [(7, texts[7], "c")]
-    got = packing.pack(packing.pieces(spark.createDataFrame(rows, DOCS).repartition(3), PATH)).toPandas()
+    got = packing.pack(packing.pieces(spark.createDataFrame(rows, DOCS).repartition(3), PATH, _tokenizer_assets.PATTERN)).toPandas()
     for i, t in enumerate(texts):
         ids = direct(t or "")
         own = got[got.doc_id == i].drop_duplicates("piece").sort_values("piece")
@@ -87,4 +91,4 @@ def test_every_piece_has_its_place(spark, per, monkeypatch):
 
 
 def test_empty_table(spark):
-    assert packing.pack(packing.pieces(spark.createDataFrame([], DOCS), PATH)).count() == 0
+    assert packing.pack(packing.pieces(spark.createDataFrame([], DOCS), PATH, _tokenizer_assets.PATTERN)).count() == 0
