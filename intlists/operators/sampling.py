@@ -32,10 +32,10 @@ def _tiles(blocks: DataFrame, width: int, period, by: list[str]) -> DataFrame:
 
 def sparse_blocks(blocks: DataFrame, period: int, size: int) -> DataFrame:
     """For periods beyond a block: the blocks that hold a sample point, one each, by
-    a hash of their place, so that lists shorter than a period are sampled too."""
+    an engine-neutral hash of their place, so that lists shorter than a period are sampled too."""
     if period <= size:
         return blocks
-    return blocks.where(F.pmod(F.xxhash64("list_id", "block_no"), F.lit(period // size)) == 0)
+    return blocks.where(F.pmod(F.pmod("list_id", F.lit(1_000_003)) * 7_919 + F.col("block_no"), F.lit(period // size)) == 0)
 
 
 def count_targets(blocks: DataFrame, width: int, period="exhaustive", by: list[str] | None = None, size: int = 256) -> DataFrame:
@@ -59,7 +59,7 @@ def bottom_k(blocks: DataFrame, width: int, capacity: int, seed: int = 1) -> Dat
     target, freq."""
     rows = blocks.select("stream", "list_id", "block_no", F.explode(F.array(*[F.lit(n) for n in lengths(width)])).alias("len"), "vals")
     rows = rows.select("stream", "list_id", "block_no", "len", "vals", F.explode(F.sequence(F.lit(0), F.floor((F.size("vals") - F.col("len")) / F.col("len")).cast("int"))).alias("at"))
-    place = (F.col("list_id") * 1_000_003 + F.col("block_no") * 8_191 + F.col("at") * 127 + F.col("len") * 31 + seed) % 2_147_483_647
+    place = (F.pmod("list_id", F.lit(1_000_003)) * 1_000_003 + F.col("block_no") * 8_191 + F.col("at") * 127 + F.col("len") * 31 + seed) % 2_147_483_647
     key = (place * 48_271) % 2_147_483_647
     rows = rows.withColumn("key", key).orderBy("key", "stream", "list_id", "block_no", "len", "at").limit(capacity)
     rows = rows.select("stream", "len", F.slice("vals", F.col("at") * F.col("len") + 1, F.col("len")).alias("target"))
