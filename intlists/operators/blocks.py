@@ -31,7 +31,7 @@ def cut_both(postings: DataFrame, size: int = BLOCK, bucket: int = P.BUCKET) ->
 
 def split_streams(both: DataFrame) -> DataFrame:
     """Block rows of cut_both as one row a stream."""
-    rows = both.select("list_id", "block_no", "n", "base", "last", F.expr("stack(2, 'docids', gaps, 'freqs', freqs) as (stream, vals)"))
+    rows = both.select("list_id", "block_no", "n", "base", "last", F.inline(F.array(F.struct(F.lit("docids").alias("stream"), F.col("gaps").alias("vals")), F.struct(F.lit("freqs").alias("stream"), F.col("freqs").alias("vals")))))
     return rows.select("stream", "list_id", "block_no", "n", "base", "last", "vals")
 
 

@@ -19,14 +19,12 @@ def lengths(width: int) -> list[int]:
 
 def _tiles(blocks: DataFrame, width: int, period, by: list[str]) -> DataFrame:
     """by, len, target, w: one row a sampled slice."""
-    if period == "exhaustive":
-        parts = [F.transform(C.tiles("vals", n, n), lambda t, n=n: F.struct(F.lit(n).alias("len"), t.alias("target"), F.lit(1).cast("bigint").alias("w"))) for n in lengths(width)]
-    else:
-        # Sample points may be sparser than blocks: rows without one are gone before anything is exploded.
-        parts = [
-            F.transform(C.tiles("vals", n, period), lambda t, n=n: F.struct(F.lit(n).alias("len"), t.alias("target"), F.lit(period // n).cast("bigint").alias("w")))
-            for n in lengths(width)
-        ]
+    def of_length(n: int):
+        weight = 1 if period == "exhaustive" else period // n
+        return F.transform(C.tiles("vals", n, n if period == "exhaustive" else period), lambda t: F.struct(F.lit(n).alias("len"), t.alias("target"), F.lit(weight).cast("bigint").alias("w")))
+
+    # Sample points may be sparse: only their slices are made.
+    parts = [of_length(n) for n in lengths(width)]
     return blocks.select(*by, F.inline(F.concat(*parts)))
 
 
