@@ -49,12 +49,13 @@ def _rule(name: str) -> Column:
     return left < right if sign == "<" else left > right
 
 
-def measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row a document: the id and every measure that RULES names."""
+def measures(docs: DataFrame, text_col: str = "text", carry: Column | None = None) -> DataFrame:
+    """One row a document: `carry` (as column `row`; by default doc_id) and every
+    measure that RULES names."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    step = docs.select(F.col(id_col).alias("doc_id"), text.alias("t"))
+    step = docs.select((F.col("doc_id") if carry is None else carry).alias("row"), text.alias("t"))
     step = step.select(
-        "doc_id",
+        "row",
         F.length(F.translate("t", SPACES, "")).cast("long").alias("word_chars"),
         (F.length("t") - F.length(F.translate("t", SYMBOLS, ""))).cast("long").alias("n_symbols"),
         F.filter(F.split("t", r"[ \t-\r]+"), lambda w: w != "").alias("w"),
@@ -64,7 +65,7 @@ def measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     starts = F.when(first >= 1, F.sequence(F.lit(1), first)).otherwise(F.array().cast("array<int>"))
     stop = F.array(*map(F.lit, STOP_WORDS))
     step = step.select(
-        "doc_id", "word_chars", "n_symbols",
+        "row", "word_chars", "n_symbols",
         F.size("w").cast("long").alias("n_words"),
         F.size("lines").cast("long").alias("n_lines"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
@@ -97,17 +98,26 @@ def measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    rows = measures(docs, id_col, text_col)
+    rows = measures(docs, text_col, F.col(id_col))
     base = _rule(BASE[0]) | _rule(BASE[1])
     rest = [F.when(_rule(name), F.lit(name)) for name, *_ in RULES]
     return rows.select(
-        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
+        F.col("row").alias("doc_id"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
         base.alias("base_failed"),
         (~(base | _any(_rule(n) for n, *_ in RULES if n not in BASE))).alias("kept"),
         F.concat_ws(",", *rest).alias("failed_rules"),
     )
 
 
+def kept_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """The rows of `docs`, with all their columns, that no rule rejects."""
+    rows = measures(docs, text_col, F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
+    # The filter must stay above the projection: pushed into it, it would hold each
+    # measure's whole expression once for every time a rule names it.
+    rows = rows.withColumn("place", F.monotonically_increasing_id())
+    return rows.where(~_any(_rule(name) for name, *_ in RULES) & (F.col("place") >= 0)).select("row.*")
+
+
 def _any(tests) -> Column:
     out = F.lit(False)
     for t in tests:
