@@ -163,17 +163,31 @@ def train(docs: DataFrame, labels: DataFrame, bound: int = TRAIN_ROWS) -> Machin
 
 def score(docs: DataFrame, model: Machine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id and score of every row."""
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    return _scored(rows, model, ["doc_id"], "text", "score")
+
+
+def kept_documents(docs: DataFrame, model: Machine, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
+    """The rows of `docs`, with all their columns, that score at least the threshold."""
+    name = "score"
+    while name in docs.columns:
+        name += "_"
+    return _scored(docs, model, docs.columns, text_col, name).where(F.col(f"`{name}`") >= threshold).drop(name)
+
+
+def _scored(docs: DataFrame, model: Machine, columns: list[str], text_col: str, name: str) -> DataFrame:
     state = docs.sparkSession.sparkContext.broadcast((model.trained, model.w0, model.w.astype(np.float32), model.v.astype(np.float32)))
+    places, text = [docs.columns.index(c) for c in columns], docs.columns.index(text_col)
 
     def run(batches):
         m = Machine()
         m.trained, m.w0, m.w, m.v = state.value
         for batch in batches:
-            out = [m.score(*features(data, offs)) for _, data, offs in text_chunks(batch.column(1))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate([np.zeros(0), *out]), pa.float64())], names=["doc_id", "score"])
+            out = [m.score(*features(data, offs)) for _, data, offs in text_chunks(batch.column(text))]
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in places), pa.array(np.concatenate([np.zeros(0), *out]), pa.float64())], names=[*columns, name])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "doc_id bigint, score double")
+    kinds = dict(docs.dtypes)
+    return docs.mapInArrow(run, ", ".join(f"`{c}` {kinds[c]}" for c in columns) + f", `{name}` double")
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

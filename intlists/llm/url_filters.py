@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from intlists.llm.common import LOWER, UPPER, ascii_lower
+from intlists.llm.common import LOWER, UPPER, ascii_lower, materialise
 
 #: Fixed values of the production rule set: (verdict, host suffix, path prefix).
 RULES = (
@@ -72,6 +72,7 @@ def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         F.count_if(F.col("given") == "block").alias("bad"),
         F.count_if(F.col("given").isNotNull()).alias("known"),
     )
+    tree = materialise(tree)  # small, and read by every level
     tree = tree.withColumn("seg", F.split("lex", "/")).withColumn("tpl", F.lit(""))
     for level in range(1, DEPTH + 1):
         child = F.coalesce(F.get("seg", F.lit(level - 1)), F.lit(""))
