@@ -186,8 +186,8 @@ add("fn_string", lambda s, d: table(s, d, "nation").select("n_nationkey", F.lowe
     "select n_nationkey, lower(trim(n_name)) a, substring(n_name, 2, 3) b, length(n_name)::int c, translate(n_name, 'AE', 'ae') d, concat_ws('-', n_name, 'x') e, levenshtein(n_name, 'FRANCE')::int f, strlen(n_name)::int g from nation")
 add("fn_regex", lambda s, d: table(s, d, "pages").select("page_id", F.size(F.regexp_extract_all("html", F.lit("<[a-z]+"), F.lit(0))).alias("tags"), F.regexp_extract("url", "://([^/]*)", 1).alias("host"), F.length(F.regexp_replace("html", "<[^>]*>", "")).alias("bare")),
     "select page_id, len(regexp_extract_all(html, '<[a-z]+'))::int tags, regexp_extract(url, '://([^/]*)', 1) host, length(regexp_replace(html, '<[^>]*>', '', 'g'))::int bare from pages")
-add("fn_date", lambda s, d: table(s, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), F.dayofyear("o_orderdate").alias("doy"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01").cast("date")).alias("days"), F.date_format(F.date_add(F.to_date("o_orderdate"), 30), "yyyy-MM-dd").alias("later"), F.quarter("o_orderdate").alias("q")),
-    "select o_orderkey, year(o_orderdate)::int y, month(o_orderdate)::int m, dayofyear(o_orderdate)::int doy, (o_orderdate::date - date '1992-01-01')::int days, strftime(o_orderdate::date + 30, '%Y-%m-%d') later, quarter(o_orderdate)::int q from orders")
+add("fn_date", lambda s, d: table(s, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), F.dayofyear("o_orderdate").alias("doy"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01").cast("date")).alias("n_days"), F.date_format(F.date_add(F.to_date("o_orderdate"), 30), "yyyy-MM-dd").alias("later"), F.quarter("o_orderdate").alias("q")),
+    "select o_orderkey, year(o_orderdate)::int y, month(o_orderdate)::int m, dayofyear(o_orderdate)::int doy, (o_orderdate::date - date '1992-01-01')::int n_days, strftime(o_orderdate::date + 30, '%Y-%m-%d') later, quarter(o_orderdate)::int q from orders")
 add("fn_math", lambda s, d: table(s, d, "supplier").select("s_suppkey", F.floor("s_acctbal").alias("f"), F.ceil("s_acctbal").alias("c"), F.abs(F.floor("s_acctbal")).alias("a"), F.pmod(F.floor("s_acctbal"), F.lit(7)).alias("p"), F.round(F.log2(F.abs("s_acctbal") + 1), 6).alias("l"), F.greatest(F.lit(0.0), "s_acctbal").alias("g")),
     "select s_suppkey, floor(s_acctbal)::bigint f, ceil(s_acctbal)::bigint c, abs(floor(s_acctbal))::bigint a, (((floor(s_acctbal)::bigint % 7) + 7) % 7) p, round(log2(abs(s_acctbal) + 1), 6) l, greatest(0.0, s_acctbal) g from supplier")
 add("fn_bit", lambda s, d: table(s, d, "orders").select("o_orderkey", F.shiftleft("o_orderkey", 3).alias("l"), F.shiftright("o_orderkey", 2).alias("r"), F.col("o_orderkey").bitwiseAND(255).alias("a"), F.col("o_orderkey").bitwiseXOR(1023).alias("x"), F.bit_count("o_orderkey").alias("n"), F.length(F.bin("o_orderkey")).alias("w")),
@@ -268,6 +268,7 @@ def data_source(s, d):
     path = f"{scratch(s)}/index-{uuid.uuid4().hex}"
     I.write(I.build(priorities(s, d), I.Params()), path)
     s.dataSource.register(IndexSource)
+    s.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     return s.read.format("intlists").option("path", path).load().where("list_id = 2").select("list_id", "d", "f")
 
 
