@@ -55,7 +55,8 @@ def packed(book: Book) -> Layout:
     starts = np.zeros(len(book.targets), np.int64)
     symbols: list[int] = []
     covered: list[int] = []
-    for here, following in zip(order, [*order[1:], None], strict=True):
+    for k, here in enumerate(order):
+        following = order[k + 1] if k + 1 < len(order) else None
         t = book.targets[here]
         if following is not None and book.targets[following][: len(t)] == t:
             covered.append(here)
