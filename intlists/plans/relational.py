@@ -192,8 +192,17 @@ add("fn_math", lambda s, d: table(s, d, "supplier").select("s_suppkey", F.floor(
     "select s_suppkey, floor(s_acctbal)::bigint f, ceil(s_acctbal)::bigint c, abs(floor(s_acctbal))::bigint a, (((floor(s_acctbal)::bigint % 7) + 7) % 7) p, round(log2(abs(s_acctbal) + 1), 6) l, greatest(0.0, s_acctbal) g from supplier")
 add("fn_bit", lambda s, d: table(s, d, "orders").select("o_orderkey", F.shiftleft("o_orderkey", 3).alias("l"), F.shiftright("o_orderkey", 2).alias("r"), F.col("o_orderkey").bitwiseAND(255).alias("a"), F.col("o_orderkey").bitwiseXOR(1023).alias("x"), F.bit_count("o_orderkey").alias("n"), F.length(F.bin("o_orderkey")).alias("w")),
     "select o_orderkey, o_orderkey << 3 l, o_orderkey >> 2 r, o_orderkey & 255 a, xor(o_orderkey, 1023) x, bit_count(o_orderkey)::int n, length(bin(o_orderkey))::int w from orders")
-_words = F.slice(F.split("text", " "), 1, 12)
-add("fn_array", lambda s, d: table(s, d, "documents").select("doc_id", F.size(F.array_distinct(_words)).alias("n"), F.array_max(F.transform(_words, lambda w: F.length(w))).alias("m"), F.array_position(_words, "the").cast("int").alias("p"), F.concat_ws(",", F.array_sort(_words)).alias("s"), F.arrays_overlap(_words, F.array(F.lit("the"), F.lit("la"))).alias("o")),
+
+
+def array_functions(s, d):
+    words = F.slice(F.split("text", " "), 1, 12)
+    return table(s, d, "documents").select(
+        "doc_id", F.size(F.array_distinct(words)).alias("n"), F.array_max(F.transform(words, lambda w: F.length(w))).alias("m"), F.array_position(words, "the").cast("int").alias("p"),
+        F.concat_ws(",", F.array_sort(words)).alias("s"), F.arrays_overlap(words, F.array(F.lit("the"), F.lit("la"))).alias("o"),
+    )
+
+
+add("fn_array", array_functions,
     "with x as (select doc_id, string_split(text, ' ')[1:12] w from documents) select doc_id, len(list_distinct(w))::int n, list_max(list_transform(w, lambda y: length(y)))::int m, coalesce(list_position(w, 'the'), 0)::int p, array_to_string(list_sort(w), ',') s, list_has_any(w, ['the', 'la']) o from x")
 add("fn_hof", lambda s, d: table(s, d, "embeddings").select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).alias("positive"), F.exists("embedding", lambda x: x > 2).alias("big"), F.forall("embedding", lambda x: x > -5).alias("all_"), F.aggregate(F.transform("embedding", lambda x: F.floor(x * 10)), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("total")),
     "select vec_id, len(list_filter(embedding, lambda x: x > 0))::int positive, len(list_filter(embedding, lambda x: x > 2)) > 0 big, len(list_filter(embedding, lambda x: x > -5)) = len(embedding) all_, list_sum(list_transform(embedding, lambda x: floor(x * 10)::bigint))::bigint total from embeddings")
