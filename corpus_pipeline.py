@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from intlists.llm import neardup, packing, quality_fm, quality_rules, recompression
-from intlists.llm.common import documents, materialise
+from intlists.llm.common import bounded_batches, documents, materialise
 
 #: Similarity of five-word shingle sets from which documents are near duplicates.
 NEAR_PERCENT = 80
@@ -18,6 +18,7 @@ NEAR_PERCENT = 80
 
 def classify(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the factorisation machine does not reject."""
+    bounded_batches(spark)
     model = quality_fm.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return quality_fm.kept_documents(docs, model)
 
