@@ -100,11 +100,12 @@ def measures(docs: DataFrame, text_col: str = "text", carry: Column | None = Non
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     rows = measures(docs, text_col, F.col(id_col))
     base = _rule(BASE[0]) | _rule(BASE[1])
+    above = F.monotonically_increasing_id() >= 0
     rest = [F.when(_rule(name), F.lit(name)) for name, *_ in RULES]
     return rows.select(
         F.col("row").alias("doc_id"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
         base.alias("base_failed"),
-        (~(base | _any(_rule(n) for n, *_ in RULES if n not in BASE))).alias("kept"),
+        (~(base | _any(_rule(n) for n, *_ in RULES if n not in BASE)) & above).alias("kept"),
         F.concat_ws(",", *rest).alias("failed_rules"),
     )
 
@@ -112,8 +113,9 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 def kept_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """The rows of `docs`, with all their columns, that no rule rejects."""
     rows = measures(docs, text_col, F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
-    # The filter must stay above the projection: pushed into it, it would hold each
-    # measure's whole expression once for every time a rule names it.
+    # Filters on results must stay above the projection: pushed into it, they would hold
+    # each measure's whole expression once for every time a rule names it. An always
+    # true test of a value that is not deterministic keeps them there.
     rows = rows.withColumn("place", F.monotonically_increasing_id())
     return rows.where(~_any(_rule(name) for name, *_ in RULES) & (F.col("place") >= 0)).select("row.*")
 
