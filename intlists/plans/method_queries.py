@@ -315,6 +315,29 @@ for _k in ("word32", "word32_mixed", "word64", "simdsel", "interp", "pef", "pef_
     add(f"size_{_k}", partial(payload_sizes, _k))
 
 
+def parquet_sizes(s, d):
+    """What Spark users have today: file bytes of the sorted streams under Parquet's own
+    encodings (dictionary, run length, delta) and general compressors."""
+    import uuid
+
+    from intlists.sources.store import scratch, written
+
+    rows = written(B.to_streams(T.quantities(s, d)))
+    out = None
+    for codec in ("uncompressed", "snappy", "zstd", "gzip"):
+        for version in ("v1", "v2"):
+            path = f"{scratch(s)}/native-{uuid.uuid4().hex}"
+            w = rows.repartition(1, "stream").sortWithinPartitions("stream", "list_id", "pos").select("stream", "v").write.partitionBy("stream").option("compression", codec)
+            w.option("parquet.writer.version", version).parquet(path)
+            got = s.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path).groupBy("stream").agg(F.sum("length").alias("nbytes"))
+            got = got.withColumns({"compression": F.lit(codec), "pages": F.lit(version)})
+            out = got if out is None else out.unionByName(got)
+    return out
+
+
+add("size_parquet_native", parquet_sizes)
+
+
 def baseline_round_trip(name, s, d):
     rows = B.split_streams(B.cut_both(lists("Q")(s, d)))
     return B.zip_streams(registry.decode(registry.encode(rows, name), name))

@@ -20,7 +20,7 @@ class IndexPartition(InputPartition):
 
 class IndexReader(DataSourceReader):
     def __init__(self, path: str):
-        self.path = path.removeprefix("file://")
+        self.path = "/" + path.removeprefix("file:").lstrip("/") if path.startswith("file:") else path
         self.lists: set[int] | None = None
 
     def pushFilters(self, filters):
