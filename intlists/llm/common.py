@@ -105,7 +105,7 @@ def range_hashes(values: np.ndarray, start: np.ndarray, end: np.ndarray, powers:
     return mix64(out)
 
 
-def text_chunks(column, budget: int = 1 << 20):
+def text_chunks(column, budget: int = 1 << 18):
     """Cuts a pyarrow string array into runs of whole texts of about `budget`
     bytes (one longer text makes a run of its own).
 

@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from intlists.llm.common import POWERS_A, POWERS_B, documents, mix64, range_hashes, word_hashes, words_of
-from intlists.llm.repeats import HOT, Kind, merged, with_ranges
+from intlists.llm.repeats import HOT, Kind, merged, slices, with_ranges
 from intlists.llm.suffix_array import sliding_min
 
 SIZE, CAPS = 50, (4, 8, 16)
@@ -209,7 +209,7 @@ def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), *(F.col(c).alias(f"own_{c}") for c in columns))
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             out = [[], [], []]
             for text, ranges in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 words = _WORDS(text.encode())

@@ -52,6 +52,14 @@ class Kind:
     by_document: bool
 
 
+def slices(batches, rows: int = 64):
+    """Arrow batches in pieces of few rows: lists of blocks and their contents become
+    Python objects many times their size."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, rows):
+            yield batch.slice(i, rows)
+
+
 def _rows(docs: DataFrame, kind: Kind) -> DataFrame:
     def run(batches):
         for batch in batches:
@@ -80,7 +88,7 @@ def _per_document(rows: DataFrame, docs: DataFrame, run, schema: str) -> DataFra
     return docs.join(listed, "doc_id").select("doc_id", "text", "blocks").mapInArrow(run, schema)
 
 
-def _groups(kind: Kind, weigh: int = 1 << 20):
+def _groups(kind: Kind, weigh: int = 1 << 19):
     """Streams rows sorted by key into bundles of whole groups and resolves them."""
 
     def resolve(bundle):
@@ -138,7 +146,7 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
     cool, warm = reps.join(crowds, "key", "left_anti"), reps.join(crowds, "key", "left_semi")
 
     def contents(batches):
-        for batch in batches:
+        for batch in slices(batches):
             out = []
             for doc, text, blocks in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 places = [(x["at"] >> 16, x["at"] & 65535) for x in blocks]
@@ -149,7 +157,7 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(cols, kinds, strict=True)], names=["key", "ctx", "content", "n", "least", "most", "weight"])
 
     def windows(batches):
-        for batch in batches:
+        for batch in slices(batches):
             for doc, text, blocks in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 places = [(x["at"] >> 16, x["at"] & 65535) for x in blocks]
                 h1, h2 = kind.windows(text.encode(), places)

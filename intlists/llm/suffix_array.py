@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from intlists.llm.common import POWERS_A, POWERS_B, documents, mix64, range_hashes
-from intlists.llm.repeats import HOT, Kind, merged, with_ranges
+from intlists.llm.repeats import HOT, Kind, merged, slices, with_ranges
 
 SIZE, GRAM, STEP = 400, 16, 128
 #: A random number for each byte value, so that prefix sums hash more than a plain polynomial.
@@ -264,7 +264,7 @@ def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             out = [[], [], [], []]
             for text, ranges in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 raw = text.encode()
