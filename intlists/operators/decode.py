@@ -17,7 +17,10 @@ def kernel(payloads: list[bytes], units: np.ndarray, book: Book, lay: L.Layout,
     """Values (blocks x size) and counters. A patch may look like a code, so code
     places are found left to right, in step over all blocks; each step tests the
     exceptions once and copies whole rows of `width` symbols for the rest
-    ("constant"), or exactly the symbols of the target ("variable")."""
+    ("constant"), or exactly the symbols of the target ("variable"); "flat" is
+    flat_kernel, the fastest here."""
+    if copy == "flat":
+        return flat_kernel(payloads, units, book, lay)
     rows, size, width = len(payloads), book.size, book.width
     grid = np.zeros((rows, int(units.max(initial=0)) + book.escapes + 1), np.int64)
     for i, p in enumerate(payloads):
@@ -73,7 +76,42 @@ def kernel(payloads: list[bytes], units: np.ndarray, book: Book, lay: L.Layout,
     return out[:, :size], count
 
 
-def decode(encoded: DataFrame, books: dict[str, dict[int, Book]], kind: str = "packed", copy: str = "constant") -> DataFrame:
+def flat_kernel(payloads: list[bytes], units: np.ndarray, book: Book, lay: L.Layout) -> tuple[np.ndarray, dict]:
+    """The same values without a step for each code: units of all blocks form one
+    array, the few places that may be escapes are walked to tell patches from codes,
+    and one gather fetches the symbols of all codes (runs point into a stretch of ones)."""
+    if book.b in (8, 16):
+        u = np.frombuffer(b"".join(payloads), np.uint8 if book.b == 8 else "<u2").astype(np.int64)
+    else:
+        u = np.concatenate([unpack(p, book.b, int(n)) for p, n in zip(payloads, units, strict=True)]) if len(payloads) else np.zeros(0, np.int64)
+    free, at, width = 0, [], []
+    for p in np.flatnonzero(u < book.escapes).tolist():
+        if p >= free:
+            k = int(u[p]) + 1
+            at.append(p)
+            width.append(k)
+            free = p + 1 + k
+    is_code = np.ones(len(u), bool)
+    values = np.zeros(len(at), np.int64)
+    place, k = np.array(at, np.int64), np.array(width, np.int64)
+    for j in range(book.escapes):
+        own = k > j
+        is_code[place[own] + 1 + j] = False
+        values[own] = values[own] << book.b | u[place[own] + 1 + j]
+    codes = u[is_code]
+    ones = len(lay.symbols)
+    symbols = np.concatenate([lay.symbols, np.ones(book.size, np.int64)])
+    start = np.concatenate([np.full(book.escapes, ones), np.full(len(book.runs), ones), lay.starts])
+    length = book.lengths()
+    length[: book.escapes] = 1
+    n = length[codes]
+    begin = np.cumsum(n) - n
+    out = symbols[np.repeat(start[codes] - begin, n) + np.arange(n.sum())]
+    out[begin[codes < book.escapes]] = values + 1
+    return out.reshape(len(payloads), book.size), {"codes": len(codes), "patches": int(k.sum()), "copied": len(out), "used": len(out), "runs": int((codes < book.first_target).sum()) - len(at)}
+
+
+def decode(encoded: DataFrame, books: dict[str, dict[int, Book]], kind: str = "packed", copy: str = "flat") -> DataFrame:
     """BLOCKS rows of encoded ones. Layouts are built once and broadcast."""
     made = {}
     for stream, own in books.items():

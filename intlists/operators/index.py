@@ -31,7 +31,7 @@ class Params:
     narrow: bool = False  # with contexts: books of 8 bits beside those of b
     method: str = "greedy"
     layout: str = "packed"
-    copy: str = "constant"
+    copy: str = "flat"  # or constant, variable
     tail: str = "interp"
 
     @property

@@ -61,7 +61,7 @@ def decode_seconds(frame: DataFrame) -> float:
     return time.perf_counter() - began
 
 
-def kernel_seconds(index: I.Index, kind: str = "packed", copy: str = "constant", limit: int = 4096) -> dict[str, dict]:
+def kernel_seconds(index: I.Index, kind: str = "packed", copy: str = "flat", limit: int = 4096) -> dict[str, dict]:
     """Seconds and counters of the kernel alone on up to `limit` blocks a stream, in
     this process. Counters stand in for hardware ones, which PySpark can't read:
     symbols copied and used, codes, patches."""

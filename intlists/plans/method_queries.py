@@ -236,7 +236,7 @@ _ROUND = {
     "w4": ("E", {"width": 4}), "w8": ("E", {"width": 8}), "w16": ("E", {"width": 16}),
     "B32": ("E", {"size": 32}), "B64": ("S", {"size": 64}), "B128": ("Q", {"size": 128}),
     "sampled": ("Q", {"period": 64}), "rectangular": ("Q", {"layout": "rectangular"}), "packed": ("S", {"layout": "packed"}),
-    "overlapped": ("Q", {"layout": "overlapped"}), "shared": ("Q", {"layout": "shared", "mode": "by_context"}), "copy_variable": ("Q", {"copy": "variable"}),
+    "overlapped": ("Q", {"layout": "overlapped"}), "shared": ("Q", {"layout": "shared", "mode": "by_context"}), "copy_variable": ("Q", {"copy": "variable"}), "copy_constant": ("S", {"copy": "constant"}),
 }
 for _k, (_n, _p) in _ROUND.items():
     add(f"roundtrip_tdict_{_k}", lambda s, d, n=_n, p=_p: round_trip(n, I.Params(**p), s, d), T.LISTS_SQL[_n])

@@ -169,7 +169,7 @@ add("w_layouts", layouts)
 def copy_modes(s, d, name="Q"):
     index = I.build(source(name, s, d), I.Params(layout="rectangular"))
     rows = []
-    for copy in ("variable", "constant"):
+    for copy in ("variable", "constant", "flat"):
         for stream, t in M.kernel_seconds(index, "rectangular", copy).items():
             rows.append((copy, stream, t["ints"], t["codes"], t["patches"], t["copied"], t["used"], float(1e9 * t["seconds"] / max(t["ints"], 1))))
     return s.createDataFrame(rows, "copy string, stream string, ints bigint, codes bigint, patches bigint, symbols_copied bigint, symbols_used bigint, ns_per_int double")
@@ -185,7 +185,7 @@ def decode_model(s, d, name="Q"):
     for width in (4, 8, 16):
         index = I.build(postings, I.Params(width=width, layout="rectangular"))
         m = {r.stream: r.m for r in M.ints_per_code(index).collect()}
-        timed = M.kernel_seconds(index, "rectangular")
+        timed = M.kernel_seconds(index, "rectangular", "constant")
         cost = 1e9 * sum(t["seconds"] for t in timed.values()) / max(1, sum(t.get("codes", 0) for t in timed.values()))
         for st, t in timed.items():
             rows.append((width, st, float(m[st]), float(cost), float(M.predict_decode(cost, m[st])), float(1e9 * t["seconds"] / t["ints"])))

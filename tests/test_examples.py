@@ -114,7 +114,7 @@ def test_round_trip(b, width, size, method, kind):
     assert [len(u) for u in streams] == units.tolist()
     raw = [encode.pack(u, b) for u in streams]
     lay = {"rectangular": layout.rectangular, "packed": layout.packed, "overlapped": layout.overlapped}[kind](book)
-    for copy in ("constant", "variable"):
+    for copy in ("constant", "variable", "flat"):
         got, _ = decode.kernel(raw, units, book, lay, copy)
         assert (got == vals).all()
 
