@@ -43,8 +43,8 @@ def materialise(df: DataFrame) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
-#: Most rows and bytes of one Arrow batch, where the session has Spark's own defaults.
-BATCH_ROWS, BATCH_BYTES = 1000, 8 << 20
+#: Most rows of one Arrow batch, where the session has Spark's own default.
+BATCH_ROWS = 1000
 
 
 def bounded_batches(spark: SparkSession) -> None:
@@ -52,9 +52,6 @@ def bounded_batches(spark: SparkSession) -> None:
     long texts on both sides of the pipe. A session's own setting is kept."""
     if spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "10000":
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
-    name = "spark.sql.execution.arrow.maxBytesPerBatch"
-    if spark.conf.get(name, None) is None:
-        spark.conf.set(name, str(BATCH_BYTES))
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
