@@ -3,10 +3,12 @@
 Base: places where the words of a phrase stand one after the other. The method:
 each notice may be found with up to `errors` edits; cut into `errors` + 1 parts,
 at least one part must stand unchanged in any such place (pigeonhole), so one
-Aho-Corasick pass over the text finds all seeds. Around the seeds the regex
-library's bounded-error matching verifies the notice and reports its span and
-number of edits. A window is as long as its notice, so the work is linear in the
-number of seeds.
+Aho-Corasick pass over the text finds all seeds. The same count over finer pieces
+drops most windows: an edit breaks at most one of disjoint pieces, so all but
+`errors` of them must stand near the seed. In the windows left the regex library's
+bounded-error matching verifies the notice and reports its span and number of
+edits. A window is as long as its notice, so the work is linear in the number of
+seeds.
 
 Null and empty texts have no words, labels or spans and a score of 0. Repeated
 rows give repeated results, an empty table an empty one; texts are scanned whole;
@@ -40,6 +42,8 @@ NOTICES = (
     ("creative commons attribution", "cc-by", 3),
     ("all rights reserved", "all-rights-reserved", 2),
 )
+#: Characters of the disjoint pieces that are counted before the costly check.
+PIECE = 3
 _WORD, _GAP = rb"0-9a-z\x80-\xff", rb"[^0-9a-z\x80-\xff]+"
 
 
@@ -63,14 +67,15 @@ def _scanner():
         machine.add_word(seed, (len(seed), uses))
     machine.make_automaton()
     checks = [regex.compile(rf"(?e)(?:{regex.escape(n)}){{e<={e}}}") for n, _, e in NOTICES]
-    return machine, checks
+    pieces = [[n[i : i + PIECE] for i in range(0, len(n) - PIECE + 1, PIECE)] for n, _, _ in NOTICES]
+    return machine, checks, pieces
 
 
 def fuzzy_notices(text: str) -> list[tuple[int, int, int, int]]:
     """(notice, start, end, edits) in a lower-case text of single-spaced words; ends are
     exclusive. Each seed has a window of the notice's length and its errors; of
     matches of one notice that overlap, the one with the fewest edits counts."""
-    machine, checks = _scanner()
+    machine, checks, pieces = _scanner()
     windows: dict[int, dict[int, int]] = {}
     for end, (length, uses) in machine.iter(text):
         for k, at in uses:
@@ -81,12 +86,11 @@ def fuzzy_notices(text: str) -> list[tuple[int, int, int, int]]:
             windows.setdefault(k, {})[a] = min(len(text), a + len(notice) + 3 * errors + 1)
     found = []
     for k, spans in windows.items():
-        words = NOTICES[k][0].split()
+        errors = NOTICES[k][2]
         best: tuple[int, int, int] | None = None
         for a, b in sorted(spans.items()):
             part = text[a:b]
-            # A place needs more than its seed: half of the notice's words must be near before the costly check.
-            if sum(w in part for w in words) * 2 < len(words):
+            if sum(p not in part for p in pieces[k]) > errors:
                 continue
             m = checks[k].search(part)
             if not m:

@@ -77,6 +77,23 @@ def test_license_scan(spark):
     assert (b.base_labels, b.labels) == ("", "mit")
 
 
+@pytest.mark.parametrize("k", range(len(license_scan.NOTICES)))
+def test_notices_with_all_their_errors_in_different_words(k):
+    notice, _, errors = license_scan.NOTICES[k]
+    words, hit = notice.split(), 0
+    long = [i for i, w in enumerate(words) if len(w) > 2]
+    for shift in range(len(long)):
+        for keep in range(4):  # which letter of a word goes
+            text = list(words)
+            for j in range(errors):
+                i = long[(shift + j) % len(long)]
+                at = (keep + j // len(long)) % len(text[i])
+                text[i] = text[i][:at] + text[i][at + 1 :]
+            got = {f[0]: f[3] for f in license_scan.fuzzy_notices("lorem ipsum " + " ".join(text) + " dolor")}
+            hit += got.get(k, errors + 1) <= errors
+    assert hit == 4 * len(long)
+
+
 # --- quality rules
 
 def test_quality_rules(spark):
