@@ -123,16 +123,32 @@ def clusters(postings: DataFrame, number: int = 8) -> DataFrame:
     return postings.groupBy("list_id").agg(F.min(F.xxhash64("d")).alias("h")).select("list_id", F.pmod("h", F.lit(number)).alias("cluster"))
 
 
+def references(postings: DataFrame, own: DataFrame) -> DataFrame:
+    """cluster, d: documents that at least two lists of a cluster hold. own: list_id, cluster."""
+    return postings.join(own, "list_id").groupBy("cluster", "d").agg(F.count("*").alias("c")).where("c > 1").select("cluster", "d")
+
+
+def reference_sizes(postings: DataFrame, size: int, number: int = 8) -> DataFrame:
+    """cluster, nbytes: what a decoder needs beside the lists' payloads, each cluster's
+    whole reference once, as partitioned Elias-Fano in blocks of `size` documents."""
+    from intlists.operators import blocks as B
+
+    rows = references(postings, clusters(postings, number)).select(F.col("cluster").alias("list_id"), "d", F.lit(1).cast("bigint").alias("f"))
+    coded = encode(B.split_streams(B.cut_both(rows, size)).where("stream = 'docids'"), "pef")
+    return coded.groupBy(F.col("list_id").alias("cluster")).agg(F.sum("nbytes").alias("nbytes"))
+
+
 def clustered(postings: DataFrame, size: int, number: int = 8) -> DataFrame:
     """Clustered Elias-Fano of the documents of blocks of `size` postings: list_id,
     block_no, n, base, nbytes, payload, reference. A block's reference are the
     documents of its range that at least two lists of its cluster hold; ranges
-    bound what comes together, and a reference is charged once a cluster."""
+    bound what comes together. nbytes are the payload's; references are charged
+    once a cluster, by `reference_sizes`."""
     from intlists.operators import blocks as B
 
     both = B.cut_both(postings, size).select("list_id", "block_no", "n", "base", "last", "gaps")
     own = clusters(postings, number)
-    shared = postings.join(own, "list_id").groupBy("cluster", "d").agg(F.count("*").alias("c")).where("c > 1")
+    shared = references(postings, own)
     rows = both.join(own, "list_id")
     ref = rows.select("list_id", "block_no", "cluster", "base", "last").join(shared, "cluster").where("d > base and d <= last")
     ref = ref.groupBy("list_id", "block_no").agg(F.array_sort(F.collect_list(F.col("d") - F.col("base"))).alias("reference"))

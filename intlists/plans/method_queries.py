@@ -362,7 +362,17 @@ def ans_sizes(s, d):
 add("roundtrip_ans_ctx", ans_round_trip, T.LISTS_SQL["S"])
 add("size_ans_ctx", ans_sizes)
 add("roundtrip_clustered_ef", lambda s, d: registry.clustered_decode(registry.clustered(T.quantities(s, d), 256)), f"select list_id, d from ({T.LISTS_SQL['Q']})")
-add("size_clustered_ef", lambda s, d: registry.clustered(T.quantities(s, d), 256).groupBy("list_id").agg(F.sum("nbytes").alias("nbytes")))
+
+
+def clustered_sizes(s, d):
+    """Bytes of lists, and apart those of the clusters' references (list_id: the cluster)."""
+    rows = T.quantities(s, d)
+    own = registry.clustered(rows, 256).groupBy("list_id").agg(F.sum("nbytes").alias("nbytes"))
+    shared = registry.reference_sizes(rows, 256).select(F.lit("reference").alias("part"), F.col("cluster").alias("list_id"), "nbytes")
+    return own.select(F.lit("list").alias("part"), "list_id", "nbytes").unionByName(shared)
+
+
+add("size_clustered_ef", clustered_sizes)
 
 
 def memoryless_index(s, d):

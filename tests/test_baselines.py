@@ -61,3 +61,19 @@ def test_clustered():
     s = np.unique(np.concatenate([ref[::3], rng.choice(1500, 40, False) + 1]))
     v = np.diff(np.concatenate([[0], s]))
     assert sets.clustered_decode(sets.clustered_encode(v, ref), len(v), ref).tolist() == v.tolist()
+
+
+def test_references_are_charged(spark):
+    from pyspark.sql import functions as F
+
+    from intlists.plans import tables
+    from intlists.plans import registry as plans
+
+    sf = "/root/testdata/sf0.001"
+    sizes = {(r.part, r.list_id): r.nbytes for r in plans.queries()["size_clustered_ef"](spark, sf).collect()}
+    rows = tables.quantities(spark, sf)
+    own = registry.clusters(rows)
+    held = {r.cluster: r.n for r in registry.references(rows, own).groupBy("cluster").agg(F.count("*").alias("n")).collect()}
+    assert held and {k for part, k in sizes if part == "reference"} == held.keys()
+    assert all(sizes["reference", k] > 0 for k in held)
+    assert len([k for part, k in sizes if part == "list"]) == own.count()
