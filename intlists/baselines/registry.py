@@ -80,6 +80,11 @@ def entropy_models(full: DataFrame) -> dict[tuple[str, int], np.ndarray]:
     return {k: entropy.scaled(c) for k, c in counts.items()}
 
 
+def model_bytes(models: dict) -> int:
+    """What a decoder is sent of the models: two bytes a frequency."""
+    return sum(2 * len(f) for f in models.values())
+
+
 def entropy_encode(full: DataFrame, models: dict) -> DataFrame:
     """Payload: the context byte, then the coded block."""
     shipped = full.sparkSession.sparkContext.broadcast(models)

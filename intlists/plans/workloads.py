@@ -199,22 +199,39 @@ add("w_decode_model_published", lambda s, d: s.createDataFrame(
     "select width, stream, c::double c, m::double m, round(c::double / m::double, 2) predicted from (values (4, 'docids', 2.495, 4.25), (4, 'freqs', 2.495, 5.02), (8, 'docids', 4.177, 4.63), (8, 'freqs', 4.177, 7.05), (16, 'docids', 5.342, 4.69), (16, 'freqs', 5.342, 7.87)) v(width, stream, c, m)")
 
 
-def codec_speed(s, d, name="S"):
-    """Whole-stream decode through Spark into nowhere: seconds and bytes, by codec."""
+def codec_speed(s, d, name="S", block=256):
+    """Whole-stream decode of full blocks and tails through Spark into nowhere: seconds and
+    bytes, by codec. size is the sum of payload, tails, dictionary (books, or the models
+    of ans_ctx) and block access."""
+    from intlists.operators import encode as E
     from intlists.sources.store import written
 
-    rows = B.cut(source(name, s, d))[0]
+    rows = written(B.split_streams(B.cut_both(source(name, s, d), block)))
+    full, tails = rows.where(F.col("n") == block), rows.where(F.col("n") < block)
     points = []
+
+    def point(codec, encoded, book, decoded):
+        paid = {r.whole: r for r in encoded.groupBy((F.col("n") == block).alias("whole")).agg(F.sum("nbytes").alias("b"), F.count("*").alias("blocks")).collect()}
+        parts = [paid[k].b if k in paid else 0 for k in (True, False)] + [book, M.ACCESS * sum(r.blocks for r in paid.values())]
+        points.append((codec, sum(parts), *parts, M.decode_seconds(decoded)))
+
     for codec in registry.CODECS:
         enc = written(registry.encode(rows, codec))
-        size = enc.agg(F.sum("nbytes")).first()[0] or 0
-        points.append((codec, int(size), M.decode_seconds(registry.decode(enc, codec))))
-    for width in (8, 16):
-        index = I.build(source(name, s, d), I.Params(width=width, method="optimal"))
-        full = written(index.full)
-        size = full.agg(F.sum("nbytes")).first()[0] or 0
-        points.append((f"tdict_w{width}", int(size), M.decode_seconds(D.decode(full, index.books))))
-    return s.createDataFrame(points, "codec string, size bigint, seconds double")
+        point(codec, enc, 0, registry.decode(enc, codec))
+    ends = written(registry.encode(tails, "interp"))
+    both = lambda enc: enc.select("n", "nbytes").unionByName(ends.select("n", "nbytes"))
+    rest = registry.decode(ends, "interp")
+    models = registry.entropy_models(full)
+    enc = written(registry.entropy_encode(full, models))
+    point("ans_ctx", both(enc), registry.model_bytes(models), registry.entropy_decode(enc, models, block).unionByName(rest))
+    for b in (8, 16):
+        for width in (8, 16):
+            p = I.Params(b=b, width=width, size=block, method="optimal")
+            books = I.train(full, p)
+            enc = written(E.encode(full, books, p.mode, p.method))
+            book = sum(I.dictionary_bytes(own, p.layout) for own in books.values())
+            point(f"tdict_b{b}_w{width}", both(enc), book, D.decode(enc, books, p.layout, p.copy).unionByName(rest))
+    return s.createDataFrame(points, "codec string, size bigint, payload bigint, tails bigint, dictionary bigint, access bigint, seconds double")
 
 
 add("w_codec_speed", codec_speed)
