@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -61,28 +62,36 @@ def decode_seconds(frame: DataFrame) -> float:
     return time.perf_counter() - began
 
 
-def kernel_seconds(index: I.Index, kind: str = "packed", copy: str = "flat", limit: int = 4096) -> dict[str, dict]:
-    """Seconds and counters of the kernel alone on up to `limit` blocks a stream, in
-    this process. Counters stand in for hardware ones, which PySpark can't read:
-    symbols copied and used, codes, patches."""
-    out = {}
-    for stream, own in index.books.items():
-        rows = index.full.where(F.col("stream") == stream).orderBy("list_id", "block_no").limit(limit).select("selector", "units", "payload").collect()
-        seconds, counts, n = 0.0, {}, 0
-        for s, book in own.items():
-            some = [r for r in rows if r.selector == s]
-            if not some:
-                continue
-            lay = L.per_context({s: book}, kind)[s]
-            units = np.array([r.units for r in some])
-            raw = [r.payload for r in some]
-            D.kernel(raw[:8], units[:8], book, lay, copy)
-            began = time.perf_counter()
-            vals, c = D.kernel(raw, units, book, lay, copy)
-            seconds += time.perf_counter() - began
-            n += vals.size
-            counts = {k: counts.get(k, 0) + v for k, v in c.items()}
-        out[stream] = {"seconds": seconds, "ints": n} | counts
+def kernel_seconds(index: I.Index, kind: str = "packed", copy: str = "flat") -> dict[str, dict]:
+    """Seconds and counters of the kernel alone over all blocks, by stream: seconds are
+    those of one core, summed over the Arrow batches of all tasks. Counters stand in for
+    hardware ones, which PySpark can't read: symbols copied and used, codes, patches."""
+    names = ("ns", "ints", "codes", "patches", "copied", "used", "runs")
+    made = {(st, s): (book, L.per_context({s: book}, kind)[s]) for st, own in index.books.items() for s, book in own.items()}
+    shipped = index.full.sparkSession.sparkContext.broadcast(made)
+
+    def run(batches):
+        warm = set()
+        for batch in batches:
+            streams, sel = np.array(batch.column(0).to_pylist(), object), np.asarray(batch.column(1))
+            units, raw, out = np.asarray(batch.column(2)), batch.column(3).to_pylist(), []
+            for key in set(zip(streams.tolist(), sel.tolist(), strict=True)):
+                at = np.flatnonzero((streams == key[0]) & (sel == key[1]))
+                own, n = [raw[i] for i in at], units[at]
+                if key not in warm:
+                    D.kernel(own[:8], n[:8], *shipped.value[key], copy)
+                    warm.add(key)
+                began = time.perf_counter_ns()
+                vals, c = D.kernel(own, n, *shipped.value[key], copy)
+                took = time.perf_counter_ns() - began
+                out.append((key[0], took, vals.size, *(c[x] for x in names[2:])))
+            columns = list(zip(*out, strict=True)) or [[]] * (1 + len(names))
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64() if i else pa.string()) for i, c in enumerate(columns)], names=["stream", *names])
+
+    rows = index.full.select("stream", "selector", "units", "payload").mapInArrow(run, "stream string, " + ", ".join(f"{x} bigint" for x in names))
+    out = {st: {"seconds": 0.0} | dict.fromkeys(names[1:], 0) for st in index.books}
+    for r in rows.groupBy("stream").agg(*[F.sum(x).alias(x) for x in names]).collect():
+        out[r.stream] = {"seconds": r.ns / 1e9} | {x: r[x] for x in names[1:]}
     return out
 
 

@@ -4,6 +4,7 @@ from pyspark.sql import functions as F
 
 from intlists.baselines import registry
 from intlists.operators import blocks as B
+from intlists.operators import index as I
 from intlists.operators import measures as M
 from intlists.plans import tables, workloads
 
@@ -18,3 +19,15 @@ def test_speed_counts_tails_dictionaries_and_access(spark):
         assert r.size == r.payload + r.tails + r.dictionary + r.access and r.access == M.ACCESS * rows.blocks
         assert (r.dictionary > 0) == (codec in ("ans_ctx",) or codec.startswith("tdict"))
     assert rows.tails and got["raw32"].tails == 4 * rows.tails and got["raw32"].payload + got["raw32"].tails == 4 * rows.ints
+
+
+def test_kernel_runs_over_all_blocks(spark):
+    from pyspark.sql import Window
+
+    rows = spark.range(5000 * 32).select((F.col("id") % 5000).alias("list_id"), F.col("id").alias("d"), F.lit(1).cast("bigint").alias("f")).withColumn("d", F.row_number().over(Window.partitionBy("list_id").orderBy("d")).cast("bigint") * 3)
+    index = I.build(rows, I.Params(size=32, width=4))
+    codes = {r.stream: (r.n, r.c, r.p) for r in index.full.groupBy("stream").agg(F.sum("n").alias("n"), F.sum("codes").alias("c"), F.sum(F.col("units") - F.col("codes")).alias("p")).collect()}
+    for copy in ("flat", "constant", "variable"):
+        got = M.kernel_seconds(index, "rectangular", copy)
+        for st, t in got.items():
+            assert t["ints"] == 5000 * 32 and (t["ints"], t["codes"], t["patches"]) == codes[st] and t["seconds"] > 0
