@@ -6,7 +6,9 @@ those pairs back. All tree work runs on the counted pairs.
 
 The tree. A path's segments that hold a digit become `*` at once (ids, dates,
 pages). Then, level by level from the root, the children of one parent that are
-many and rarely repeated are variable too and become `*`. Each resulting
+many and rarely repeated are variable too and become `*`. Levels go on as long as
+some parent has enough templates below it to have that many children, however deep
+that is; the segments below it stay as they are. Each resulting
 template has the number of its urls that the rules block or allow; siblings
 whose block share does not differ significantly from their parent's are merged
 into one branch, and a template is rejected when its branch's share of blocked
@@ -32,6 +34,7 @@ RULES = (
     ("block", "example.com", "/de/"),
     ("allow", "org", "/fr/"),
 )
+#: Levels that run before it is looked at whether deeper ones are needed. The SQL has these only: it says the same of paths of up to DEPTH segments.
 DEPTH = 4
 #: A parent with more children than this, seen fewer than MIN_REPEATS times each on average, has a variable segment.
 MAX_CHILDREN, MIN_REPEATS = 16, 4
@@ -56,9 +59,38 @@ def rule_columns(host: Column, path: Column, rules=RULES) -> tuple[Column, Colum
 
 
 def lexical_template(path: Column) -> Column:
-    """Non-empty segments with those that hold a digit as `*`, at most DEPTH of them."""
+    """Non-empty segments with those that hold a digit as `*`."""
     segments = F.filter(F.split(path, "/"), lambda s: s != "")
-    return F.concat_ws("/", F.slice(F.transform(segments, lambda s: F.when(s.rlike("[0-9]"), F.lit("*")).otherwise(s)), 1, DEPTH))
+    return F.concat_ws("/", F.transform(segments, lambda s: F.when(s.rlike("[0-9]"), F.lit("*")).otherwise(s)))
+
+
+def _one_level(tree: DataFrame, level: int) -> DataFrame:
+    child = F.coalesce(F.get("seg", F.lit(level - 1)), F.lit(""))
+    tree = tree.withColumn("child", child)
+    fan = (
+        tree.groupBy("host", "tpl", "child").agg(F.sum("n").alias("n")).groupBy("host", "tpl")
+        .agg(F.count("*").alias("children"), F.sum("n").alias("urls"))
+        .where((F.col("children") > MAX_CHILDREN) & (F.col("urls") < MIN_REPEATS * F.col("children")))
+        .select("host", "tpl", F.lit(True).alias("variable"))
+    )
+    step = F.when(F.col("child") == "", F.lit("")).when(F.col("variable"), F.lit("/*")).otherwise(F.concat(F.lit("/"), F.col("child")))
+    return tree.join(fan, ["host", "tpl"], "left").withColumn("tpl", F.concat("tpl", step)).drop("variable", "child")
+
+
+def _templates(tree: DataFrame) -> DataFrame:
+    """Adds tpl, level by level. A parent with at most MAX_CHILDREN templates below it can't
+    have a variable segment there, nor can what is under it."""
+    done, below = 0, F.size("seg")
+    while True:
+        for level in range(done + 1, done + DEPTH + 1):
+            tree = _one_level(tree, level)
+        done += DEPTH
+        tree = materialise(tree)
+        # Paths that end here count as one child of theirs.
+        crowded = tree.where(below >= done).groupBy("host", "tpl").agg(F.count("*").alias("m"), F.max(below).alias("deepest"))
+        if crowded.where((F.col("m") > MAX_CHILDREN) & (F.col("deepest") > done)).isEmpty():
+            rest = F.concat(F.lit("/"), F.array_join(F.slice("seg", F.lit(done + 1), F.greatest(below - done, F.lit(0))), "/"))
+            return tree.withColumn("tpl", F.concat("tpl", F.when(below > done, rest).otherwise("")))
 
 
 def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES) -> DataFrame:
@@ -74,18 +106,7 @@ def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
     )
     tree = materialise(tree)  # small, and read by every level
     tree = tree.withColumn("seg", F.split("lex", "/")).withColumn("tpl", F.lit(""))
-    for level in range(1, DEPTH + 1):
-        child = F.coalesce(F.get("seg", F.lit(level - 1)), F.lit(""))
-        tree = tree.withColumn("child", child)
-        fan = (
-            tree.groupBy("host", "tpl", "child").agg(F.sum("n").alias("n")).groupBy("host", "tpl")
-            .agg(F.count("*").alias("children"), F.sum("n").alias("urls"))
-            .where((F.col("children") > MAX_CHILDREN) & (F.col("urls") < MIN_REPEATS * F.col("children")))
-            .select("host", "tpl", F.lit(True).alias("variable"))
-        )
-        step = F.when(F.col("child") == "", F.lit("")).when(F.col("variable"), F.lit("/*")).otherwise(F.concat(F.lit("/"), F.col("child")))
-        tree = tree.join(fan, ["host", "tpl"], "left").withColumn("tpl", F.concat("tpl", step)).drop("variable", "child")
-
+    tree = _templates(tree)
     tree = tree.withColumn("parent", F.regexp_replace("tpl", "/[^/]*$", ""))
     branch = tree.groupBy("host", "parent", "tpl").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad"), F.sum("known").alias("known"))
     above = branch.groupBy("host", "parent").agg(F.sum("bad").alias("p_bad"), F.sum("known").alias("p_known"))

@@ -137,6 +137,20 @@ def test_url_rules(spark):
     assert url_filters.judge_urls(spark.createDataFrame([], "page_id bigint, url string")).count() == 0
 
 
+def test_deep_branches_are_judged_apart(spark):
+    rules = (("block", "bad.com", "/a/b/c/d/ads/"), ("allow", "bad.com", "/a/b/c/d/news/"))
+    words = [f"{'abcdefghijklmnopqrstuvwxyz'[i % 26]}{'k' * (i // 26)}" for i in range(60)]
+    long = "/".join("abcdefghij") + "/deep"
+    urls = [f"http://bad.com/a/b/c/d/{kind}/x{w}" for kind in ("ads", "news") for w in words] + [f"http://long.com/{long}/{w}/end" for w in words] + ["http://long.com/" + "z/" * 300]
+    frame = spark.createDataFrame([(i, u) for i, u in enumerate(urls)], "page_id bigint, url string")
+    got = {urls[r.page_id]: (r.verdict, r.template) for r in url_filters.judge_urls(frame, rules=rules).collect()}
+    assert len(got) == len(urls)
+    for w in words:
+        assert got[f"http://bad.com/a/b/c/d/ads/x{w}"] == ("block", "/a/b/c/d/ads/*") and got[f"http://bad.com/a/b/c/d/news/x{w}"] == ("allow", "/a/b/c/d/news/*")
+        assert got[f"http://long.com/{long}/{w}/end"] == ("allow", f"/{long}/*/end")
+    assert got["http://long.com/" + "z/" * 300] == ("allow", "/z" * 300)
+
+
 def test_template_tree_rejects_impure_branches(spark):
     rules = (("block", "bad.com", "/ads/x"), ("allow", "bad.com", "/news/x"))
     urls = [f"http://bad.com/ads/x{'abcdefghijklmnopqrstuvwxyz'[i % 26]}{'k' * (i // 26)}" for i in range(60)] + ["http://bad.com/ads/other", "http://bad.com/news/other"] + [f"http://bad.com/news/x/{i}" for i in range(60)]
