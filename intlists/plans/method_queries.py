@@ -215,6 +215,8 @@ ends as (select k, i + len e, list({{'s': i, 'c': cost}}) x from edge group by 1
 dp as (select k, 0::bigint i, [0::bigint] costs from fb union all
   select d.k, d.i + 1, list_append(d.costs, list_min(list_transform(x, lambda y: d.costs[y.s + 1] + y.c))::bigint) from dp d join ends on ends.k = d.k and ends.e = d.i + 1)
 select stream, list_id, block_no, costs[257] units from dp join fb on fb.k = dp.k where i = 256""")
+for _method in ("greedy", "optimal"):  # both streams
+    add(f"parse_{_method}_both", partial(parsed, "O", _method), ORACLE_SQL[f"parse_{_method}"].replace(" and stream = 'docids'", ""))
 add("parse_gain", lambda s, d: M.parse_gain(parsed("Q", "greedy", s, d), parsed("Q", "optimal", s, d)))
 add("parse_no_runs", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, runs=[])))
 add("parse_one_escape", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, escapes=2)))

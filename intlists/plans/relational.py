@@ -68,6 +68,17 @@ add("join_null_safe", lambda s, d: (lambda a: a.join(a.toDF("i2", "k2"), F.col("
     "with a as (select doc_id i, case when quality = 1 then toxic end k from labels where doc_id < 60) select a.i, b.i i2 from a join a b on a.k is not distinct from b.k")
 
 
+def null_safe_pairs(s, d):
+    """All labels: the whole of `join_null_safe`, with doc_id beside the nullable key."""
+    a = table(s, d, "labels").select(F.col("doc_id").alias("i"), F.when(F.col("quality") == 1, F.col("toxic")).alias("k"))
+    b = a.toDF("i2", "k2")
+    return a.join(b, (F.col("i") == F.col("i2")) & F.col("k").eqNullSafe(F.col("k2"))).select("i", "i2", "k")
+
+
+add("join_null_safe_all", null_safe_pairs,
+    "with a as (select doc_id i, case when quality = 1 then toxic end k from labels) select a.i, b.i i2, a.k from a join a b on a.i = b.i and a.k is not distinct from b.k")
+
+
 def range_join(s, d, width=1000):
     """Values in block ranges by equal buckets: both sides are dealt to buckets of
     `width`, so the join is an equi-join and nothing is compared with everything."""
@@ -321,3 +332,23 @@ def _tiles_sql():
 
 
 add("udtf_tiles", table_function, _tiles_sql())
+
+
+def all_tiles(s, d):
+    """`udtf_tiles` on all full blocks of both streams."""
+    from intlists.functions import udfs
+    from intlists.operators import blocks as B
+    from intlists.plans.tables import priorities
+
+    s.udtf.register("tiles", udfs.Tiles)
+    B.cut(priorities(s, d))[0].createOrReplaceTempView("all_full_blocks")
+    return s.sql("select stream, list_id, block_no, t.pos, t.target from all_full_blocks, lateral tiles(vals, 64) t")
+
+
+def _all_tiles_sql():
+    from intlists.plans.tables import blocks_sql
+
+    return f"with {blocks_sql('O', 256)}, x as (select stream, list_id, block_no, vals, unnest(range(0, 193, 64)) pos from b where n = 256) select stream, list_id, block_no, pos::int pos, array_to_string(vals[pos + 1:pos + 64], ',') target from x"
+
+
+add("udtf_tiles_all", all_tiles, _all_tiles_sql())
