@@ -1,7 +1,7 @@
 """Parsing blocks into codes: greedy and optimal, for many blocks at once.
 
-Blocks form a matrix (one row each). Fingerprints of all windows of 1, 2, 4 ..
-values come from each other by doubling; one search finds the code of each, and
+Blocks form a matrix (one row each). Fingerprints of all windows of a length come
+from those of shorter ones; one search finds the code of each, and
 the target is compared value by value before it counts. Every code then is an
 edge from a place to a later one: greedy parsing takes the longest from each
 place it reaches, optimal parsing is a shortest path swept left to right over
@@ -22,9 +22,14 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(29))
 
 
-def _double(h: np.ndarray, m: int) -> np.ndarray:
-    """Fingerprints of windows of 2m values from those of m."""
-    return _mix(h[:, : h.shape[1] - m] * _A + h[:, m:])
+def _windows(h: dict[int, np.ndarray], m: int) -> np.ndarray:
+    """Fingerprints of windows of m values from those of single ones, h[1]: of the
+    largest power of two below m and of the rest."""
+    if m not in h:
+        k = 1 << (m - 1).bit_length() - 1
+        head, rest = _windows(h, k), _windows(h, m - k)
+        h[m] = _mix(head[:, : head.shape[1] - (m - k)] * _A + rest[:, k:])
+    return h[m]
 
 
 def _table(book: Book) -> dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]:
@@ -34,12 +39,7 @@ def _table(book: Book) -> dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]:
             rows = [(i, t) for i, t in enumerate(book.targets) if len(t) == m]
             codes = np.array([i for i, _ in rows]) + book.first_target
             targets = np.array([t for _, t in rows], np.int64)
-            h = _mix(targets.astype(np.uint64) + np.uint64(1))
-            k = 1
-            while k < m:
-                h = _double(h, k)
-                k *= 2
-            h = h[:, 0]
+            h = _windows({1: _mix(targets.astype(np.uint64) + np.uint64(1))}, m)[:, 0]
             order = np.argsort(h, kind="stable")
             book._match[m] = h[order], codes[order], targets[order]
     return book._match
@@ -48,24 +48,21 @@ def _table(book: Book) -> dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]:
 def match_planes(vals: np.ndarray, book: Book) -> dict[int, np.ndarray]:
     """length -> code of the target at each place of each block, or -1."""
     table = _table(book)
-    planes, h, m = {}, _mix(vals.astype(np.uint64) + np.uint64(1)), 1
-    while m <= min(book.width, vals.shape[1]):
-        if m in table:
-            keys, codes, targets = table[m]
-            at = np.searchsorted(keys, h)
-            at[at == len(keys)] = 0
-            hit = keys[at] == h
-            r, c = np.nonzero(hit)
-            if len(r):
-                same = np.ones(len(r), bool)
-                for k in range(m):
-                    same &= vals[r, c + k] == targets[at[r, c], k]
-                hit[r[~same], c[~same]] = False
-            planes[m] = np.where(hit, codes[at], -1)
-        if 2 * m > min(book.width, vals.shape[1]):
-            break
-        h = _double(h, m)
-        m *= 2
+    planes, h = {}, {1: _mix(vals.astype(np.uint64) + np.uint64(1))}
+    for m, (keys, codes, targets) in table.items():
+        if m > min(book.width, vals.shape[1]):
+            continue
+        own = _windows(h, m)
+        at = np.searchsorted(keys, own)
+        at[at == len(keys)] = 0
+        hit = keys[at] == own
+        r, c = np.nonzero(hit)
+        if len(r):
+            same = np.ones(len(r), bool)
+            for k in range(m):
+                same &= vals[r, c + k] == targets[at[r, c], k]
+            hit[r[~same], c[~same]] = False
+        planes[m] = np.where(hit, codes[at], -1)
     return planes
 
 

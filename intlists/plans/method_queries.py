@@ -128,11 +128,16 @@ def pair_merged(s, d):
     return s.createDataFrame([(i, len(t), ",".join(map(str, t))) for i, t in enumerate(got)], "rank int, len int, target string")
 
 
+def likeliest(full, k, width=16):
+    """The k likeliest strings of a memoryless source. No value but the k likeliest can
+    be in them; probabilities are those among all values."""
+    counts = full.select(F.explode("vals").alias("v")).groupBy("v").agg(F.count("*").alias("n"))
+    total = counts.agg(F.sum("n")).first()[0]
+    return select.memoryless({r.v: r.n / total for r in counts.orderBy(F.desc("n"), "v").limit(k).collect()}, k, width)
+
+
 def memoryless(s, d):
-    full = full_blocks("O")(s, d).where("stream = 'docids'")
-    counts = full.select(F.explode("vals").alias("v")).groupBy("v").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "v").limit(200).collect()
-    total = sum(r.n for r in counts)
-    got = select.memoryless({r.v: r.n / total for r in counts}, 256, 16)
+    got = likeliest(full_blocks("O")(s, d).where("stream = 'docids'"), 256)
     return s.createDataFrame([(i, len(t), ",".join(map(str, t))) for i, t in enumerate(got)], "rank int, len int, target string")
 
 
@@ -377,19 +382,26 @@ def clustered_sizes(s, d):
 add("size_clustered_ef", clustered_sizes)
 
 
+def memoryless_books(full):
+    return {st: {0: K.Book(8, 16, 256, likeliest(full.where(F.col("stream") == st), 256 - K.n_escapes(8)), runs=[])} for st in ("docids", "freqs")}
+
+
 def memoryless_index(s, d):
     """Blocks parsed with a memoryless source's dictionary, b bits a code, escapes for the rest."""
     full, tails = B.cut(T.priorities(s, d))
-    books = {}
-    for stream in ("docids", "freqs"):
-        counts = full.where(F.col("stream") == stream).select(F.explode("vals").alias("v")).groupBy("v").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "v").limit(200).collect()
-        total = sum(r.n for r in counts)
-        strings = [t for t in select.memoryless({r.v: r.n / total for r in counts}, 2000, 16) if len(t) & (len(t) - 1) == 0]
-        books[stream] = {0: K.Book(8, 16, 256, strings[: 256 - K.n_escapes(8)], runs=[])}
+    books = memoryless_books(full)
     back = D.decode(E.encode(full, books), books)
     return B.zip_streams(back.unionByName(registry.decode(registry.encode(tails, "interp"), "interp")))
 
 
+def memoryless_sizes(s, d):
+    p = I.Params(layout="rectangular")
+    full, tails = B.cut(T.priorities(s, d))
+    books = memoryless_books(full)
+    return M.total_size(I.Index(p, books, E.encode(full, books), registry.encode(tails, p.tail)))
+
+
+add("size_memoryless_dict", memoryless_sizes)
 add("roundtrip_memoryless_dict", memoryless_index, T.LISTS_SQL["O"])
 
 # --- measures with exact SQL
