@@ -9,21 +9,43 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir); one of this
-    machine only where the session names none."""
+    """The folder that driver and executors share (spark.checkpoint.dir). Only a session whose
+    tasks run in the driver's own process may go without one; it gets a folder of this machine."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     context = spark.sparkContext._jsc.sc()
     if not found and context.getCheckpointDir().isDefined():
         found = context.getCheckpointDir().get()
     if not found:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = "file://" + tempfile.mkdtemp(prefix="intlists-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+def fresh_path(spark: SparkSession, kind: str = "table") -> str:
+    return f"{scratch(spark)}/{kind}-{uuid.uuid4().hex}"
+
+
 def written(df: DataFrame) -> DataFrame:
     """Writes `df` and reads it back: lineage ends there."""
-    path = f"{scratch(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    path = fresh_path(df.sparkSession)
     schema = df.schema
     df.write.parquet(path)
-    return df.sparkSession.read.schema(schema).parquet(path)
+    out = df.sparkSession.read.schema(schema).parquet(path)
+    out._table_path = path
+    return out
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def drop(*frames: DataFrame) -> None:
+    """Deletes the files of written frames that nothing will read again."""
+    for df in frames:
+        path = vars(df).get("_table_path")
+        if path:
+            remove(df.sparkSession, path)
