@@ -16,18 +16,27 @@ SPACES = " \t\n\x0b\x0c\r"
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 
 
+def quoted(name: str) -> str:
+    """A column's name for places that would read a dot or a space in it otherwise."""
+    return "`" + name.replace("`", "``") + "`"
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-case A-Z only, whatever the locale."""
     return F.translate(c, UPPER, LOWER)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
+    """The folder that driver and executors share. Only a session whose tasks run in the
+    driver's own process may go without one; it gets a folder of this machine."""
     jsc = spark.sparkContext._jsc.sc()
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found and jsc.getCheckpointDir().isDefined():
         found = jsc.getCheckpointDir().get()
     if not found:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = "file://" + tempfile.mkdtemp(prefix="intlists-checkpoint-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -40,7 +49,18 @@ def materialise(df: DataFrame) -> DataFrame:
     path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
     schema = df.schema
     df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
+    out = spark.read.schema(schema).parquet(path)
+    out._table_path = path
+    return out
+
+
+def drop(*frames: DataFrame) -> None:
+    """Deletes the files of materialised frames that nothing will read again."""
+    for df in frames:
+        path = vars(df).get("_table_path")
+        if path:
+            where = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
 #: Most rows of one Arrow batch, where the session has Spark's own default.

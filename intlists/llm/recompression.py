@@ -13,10 +13,10 @@ with the smallest hash. How anchors become exact results is in repeats.py; what
 is shared is verified by two independent 64-bit hashes of whole windows.
 
 A window counts as removed if its words also start in a document of smaller
-doc_id. Null texts have no words. Texts are taken whole; a doc_id is expected to
-name one text (repeated rows of one doc_id don't remove each other); rows
-without a doc_id are kept whole and match nothing. An empty table gives an empty
-result; only the id and text columns are read, so further columns can't clash.
+doc_id. Null texts have no words. Texts are taken whole; rows of one doc_id, equal
+or not, don't remove each other's words; rows without a doc_id are kept whole and
+match nothing. An empty table gives an empty result; only the id and text columns
+are read, and further columns come back with `own_` in front, so they can't clash.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from intlists.llm.common import POWERS_A, POWERS_B, documents, mix64, range_hashes, word_hashes, words_of
+from intlists.llm.common import POWERS_A, POWERS_B, documents, mix64, quoted, range_hashes, word_hashes, words_of
 from intlists.llm.repeats import HOT, Kind, merged, slices, with_ranges
 from intlists.llm.suffix_array import sliding_min
 
@@ -136,7 +136,7 @@ def blocks(data: np.ndarray, offs: np.ndarray, size: int = SIZE, caps=CAPS):
     a, p, many = place[starts], part[starts], ends - starts + 1
     core = a - (p >> 1) * step
     key = mix64(range_hashes(words, core, core - step + 1 + size, POWERS_A) + p.astype(_U) * _U(0x9E3779B97F4A7C15))
-    ctx = range_hashes(words, starts, starts + many - 1 + size, POWERS_A)
+    ctx = range_hashes(words, starts, starts + many - 1 + size, POWERS_B)
     ctx = mix64(ctx + ((a - starts).astype(_U) << _U(20)) + many.astype(_U))
     doc = np.searchsorted(begin, starts, "right") - 1
     return key, ctx, doc, starts - begin[doc], many
@@ -201,12 +201,12 @@ KIND = Kind(blocks, contents, window_hashes, resolve, by_document=True)
 def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SIZE, hot: int = HOT, columns: tuple[str, ...] = (), verbatim: bool = False) -> DataFrame:
     """doc_id, n_words, n_removed, kept (the other words, joined by one space; with
     `verbatim`, texts that lose nothing as they are) of every document, and
-    further `columns` as they are."""
+    further `columns` c as own_c."""
     kind = KIND
     if size != SIZE:
         caps = tuple(c for c in CAPS if c < size)
         kind = Kind(lambda d, o: blocks(d, o, size, caps), lambda r, p: contents(r, p, size), lambda r, p: window_hashes(r, p, size), lambda g: resolve(g, size), True)
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), *(F.col(c).alias(f"own_{c}") for c in columns))
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), *(F.col(quoted(c)).alias(f"own_{i}") for i, c in enumerate(columns)))
 
     def run(batches):
         for batch in slices(batches):
@@ -220,11 +220,11 @@ def remove(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size
                 out[1].append(len(words) - len(kept))
                 out[2].append(text if verbatim and not spans else b" ".join(kept).decode())
             arrays = [batch.column(0), *(pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int64(), pa.string()), strict=True)), *batch.columns[3:]]
-            yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "n_words", "n_removed", "kept", *columns])
+            yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "n_words", "n_removed", "kept", *(f"own_{c}" for c in columns)])
 
-    found = with_ranges(rows, kind, hot).select("doc_id", "text", "ranges", *(f"own_{c}" for c in columns))
+    found = with_ranges(rows, kind, hot).select("doc_id", "text", "ranges", *(f"own_{i}" for i in range(len(columns))))
     kinds = dict(docs.dtypes)
-    return found.mapInArrow(run, "doc_id bigint, n_words bigint, n_removed bigint, kept string" + "".join(f", `{c}` {kinds[c]}" for c in columns))
+    return found.mapInArrow(run, "doc_id bigint, n_words bigint, n_removed bigint, kept string" + "".join(f", {quoted('own_' + c)} {kinds[c]}" for c in columns))
 
 
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

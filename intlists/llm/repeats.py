@@ -17,8 +17,14 @@ hold, its `context` the stretch they span together. So:
    before the shuffle: no task ever gathers a hot group.
 4. What was found for a context holds for all blocks that have it.
 
-Blocks are joined back on keys whose other side is one row a key, which adaptive
-execution splits when hot.
+Texts are cut into blocks once; the table of blocks is written, and deleted as soon
+as the repeating ones are. Blocks are joined back on keys whose other side is one
+row a key, which adaptive execution splits when hot. Keys of more than `HOT`
+contexts are at most one in `HOT` of the representatives; up to CROWDS of them are
+broadcast, so that no task gathers the rows of such a key.
+
+A row is known by its doc_id; where any doc_id names different texts, by a hash of
+the text too.
 """
 
 from __future__ import annotations
@@ -30,10 +36,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from intlists.llm.common import materialise, text_chunks
+from intlists.llm.common import drop, materialise, quoted, text_chunks
 
 #: Distinct contexts of a key beyond which its windows are dealt out one by one.
 HOT = 8192
+#: Keys above HOT that may be broadcast (8 bytes each); more are joined by a shuffle.
+CROWDS = 1 << 20
 
 
 @dataclass(frozen=True)
@@ -61,10 +69,13 @@ def slices(batches, rows: int = 64):
 
 
 def _rows(docs: DataFrame, kind: Kind) -> DataFrame:
+    """One row a block, known by all columns of docs but the last, the text."""
+    names = docs.columns[:-1]
+
     def run(batches):
         for batch in batches:
-            ids = np.asarray(batch.column(0))
-            for row, data, offs in text_chunks(batch.column(1)):
+            known = [np.asarray(c) for c in batch.columns[:-1]]
+            for row, data, offs in text_chunks(batch.column(len(known))):
                 key, ctx, doc, first, n = kind.blocks(data, offs)
                 # Equal blocks in a row (text of a short period) are one row that stands for `times` blocks.
                 fresh = np.ones(len(key), bool)
@@ -75,17 +86,18 @@ def _rows(docs: DataFrame, kind: Kind) -> DataFrame:
                 times = np.diff(np.append(at, len(key)))
                 key, ctx, doc, place = key[at], ctx[at], doc[at], (first[at].astype(np.int64) << 16) | n[at]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(key.view(np.int64)), pa.array(ctx.view(np.int64)), pa.array(ids[row + doc]), pa.array(place), pa.array(times.astype(np.int32))],
-                    names=["key", "ctx", "doc_id", "at", "times"],
+                    [pa.array(key.view(np.int64)), pa.array(ctx.view(np.int64)), *(pa.array(x[row + doc]) for x in known), pa.array(place), pa.array(times.astype(np.int32))],
+                    names=["key", "ctx", *names, "at", "times"],
                 )
 
-    return docs.mapInArrow(run, "key bigint, ctx bigint, doc_id bigint, at bigint, times int")
+    return docs.mapInArrow(run, "key bigint, ctx bigint, " + "".join(f"{c} bigint, " for c in names) + "at bigint, times int")
 
 
 def _per_document(rows: DataFrame, docs: DataFrame, run, schema: str) -> DataFrame:
-    """rows: doc_id and columns of one block; run gets batches of doc_id, text and a list of them."""
-    listed = rows.groupBy("doc_id").agg(F.collect_list(F.struct(*[c for c in rows.columns if c != "doc_id"])).alias("blocks"))
-    return docs.join(listed, "doc_id").select("doc_id", "text", "blocks").mapInArrow(run, schema)
+    """rows: what a document is known by and columns of one block; run gets batches of doc_id, text and a list of them."""
+    names = docs.columns[:-1]
+    listed = rows.groupBy(*names).agg(F.collect_list(F.struct(*[c for c in rows.columns if c not in names])).alias("blocks"))
+    return docs.join(listed, names).select("doc_id", "text", "blocks").mapInArrow(run, schema)
 
 
 def _groups(kind: Kind, weigh: int = 1 << 19):
@@ -121,8 +133,10 @@ def _groups(kind: Kind, weigh: int = 1 << 19):
 
 
 def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
-    """doc_id and `ranges`, an array of (a, b): windows a to b - 1 repeat. docs: doc_id (not null), text."""
-    rows = _rows(docs, kind)
+    """What a document is known by and `ranges`, an array of (a, b): windows a to b - 1
+    repeat. docs: doc_id (not null), further columns by which a row is known, text."""
+    known = docs.columns[:-1]
+    rows = materialise(_rows(docs, kind))
     keys = rows.groupBy("key").agg(
         F.min("ctx").alias("c0"), F.max("ctx").alias("c1"),
         *([F.min("doc_id").alias("d0"), F.max("doc_id").alias("d1")] if kind.by_document else [F.sum("times").alias("n")]),
@@ -131,19 +145,23 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
     least = F.col("d0") if kind.by_document else F.lit(None).cast("bigint")
     keys = keys.select("key", (F.col("c0") == F.col("c1")).alias("even"), least.alias("least"))
     found = materialise(rows.join(keys, "key"))
+    drop(rows)
 
     even = found.where("even")
     first, count = F.shiftright("at", 16), F.col("at").bitwiseAND(65535)
     even = (even.where(F.col("doc_id") > F.col("least")) if kind.by_document else even).select(
-        "doc_id", first.alias("a"), (first + count * F.col("times")).alias("b")
+        *known, first.alias("a"), (first + count * F.col("times")).alias("b")
     )
     odd = found.where(~F.col("even"))
     reps = odd.groupBy("key", "ctx").agg(
-        F.min(F.struct("doc_id", "at")).alias("x"), F.max("doc_id").alias("most"), F.sum("times").alias("weight")
-    ).select("key", "ctx", F.col("x.doc_id").alias("doc_id"), F.col("x.at").alias("at"), "most", "weight")
+        F.min(F.struct(*known, "at")).alias("x"), F.max("doc_id").alias("most"), F.sum("times").alias("weight")
+    ).select("key", "ctx", *(F.col(f"x.{c}").alias(c) for c in known), F.col("x.at").alias("at"), "most", "weight")
     reps = materialise(reps)
-    crowds = reps.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("key")
-    cool, warm = reps.join(crowds, "key", "left_anti"), reps.join(crowds, "key", "left_semi")
+    crowds = materialise(reps.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("key"))
+    n_crowds = crowds.count()
+    if n_crowds <= CROWDS:
+        crowds = F.broadcast(crowds)
+    cool = reps.join(crowds, "key", "left_anti") if n_crowds else reps
 
     def contents(batches):
         for batch in slices(batches):
@@ -171,15 +189,15 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
 
     sent = _per_document(cool, docs, contents, "key bigint, ctx bigint, content binary, n bigint, least bigint, most bigint, weight bigint")
     solved = sent.repartition("key").sortWithinPartitions("key", "ctx").mapInArrow(_groups(kind), "key bigint, ctx bigint, a bigint, b bigint, least bigint")
-    if not warm.isEmpty():
-        single = _per_document(warm, docs, windows, "h1 bigint, h2 bigint, key bigint, ctx bigint, a bigint, doc_id bigint, most bigint, weight bigint")
+    if n_crowds:
+        single = _per_document(reps.join(crowds, "key", "left_semi"), docs, windows, "h1 bigint, h2 bigint, key bigint, ctx bigint, a bigint, doc_id bigint, most bigint, weight bigint")
         single = materialise(single)
         same = single.groupBy("h1", "h2").agg(F.min("doc_id").alias("least"), F.max("most").alias("most"), F.sum("weight").alias("weight"))
         same = same.where(F.col("least") < F.col("most") if kind.by_document else F.col("weight") > 1).select("h1", "h2", "least")
         single = single.drop("doc_id", "most", "weight").join(same, ["h1", "h2"])
         solved = solved.unionByName(single.select("key", "ctx", "a", (F.col("a") + 1).alias("b"), "least"))
 
-    back = odd.select("key", "ctx", "doc_id", first.alias("first"), count.alias("n"), "times").join(solved, ["key", "ctx"])
+    back = odd.select("key", "ctx", *known, first.alias("first"), count.alias("n"), "times").join(solved, ["key", "ctx"])
     if kind.by_document:
         back = back.where(F.col("doc_id") > solved["least"])
     whole = F.array(F.struct(F.col("first").alias("a"), (F.col("first") + F.col("n") * F.col("times")).alias("b")))
@@ -187,15 +205,21 @@ def repeated_windows(docs: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
         F.sequence(F.lit(0), F.col("times") - 1),
         lambda k: F.struct((F.col("first") + k * F.col("n") + F.col("a")).alias("a"), (F.col("first") + k * F.col("n") + F.col("b")).alias("b")),
     )
-    back = back.select("doc_id", F.inline(F.when((F.col("a") == 0) & (F.col("b") == F.col("n")), whole).otherwise(each)))
-    return even.unionByName(back).groupBy("doc_id").agg(F.collect_list(F.struct("a", "b")).alias("ranges"))
+    back = back.select(*known, F.inline(F.when((F.col("a") == 0) & (F.col("b") == F.col("n")), whole).otherwise(each)))
+    return even.unionByName(back).groupBy(*known).agg(F.collect_list(F.struct("a", "b")).alias("ranges"))
 
 
 def with_ranges(rows: DataFrame, kind: Kind, hot: int = HOT) -> DataFrame:
     """rows (doc_id, text, ...) and their `ranges`. Both joins of the texts deal them
     out alike, so Spark shuffles them once."""
-    named = rows.where(F.col("doc_id").isNotNull())
-    found = named.join(repeated_windows(named.select("doc_id", "text"), kind, hot), "doc_id", "left").select(*rows.columns, "ranges")
+    named, known = rows.where(F.col("doc_id").isNotNull()), ["doc_id"]
+    mark = F.xxhash64("text")
+    clash = named.groupBy("doc_id").agg(F.min(mark).alias("low"), F.max(mark).alias("high")).where("low < high").select("doc_id")
+    if not clash.isEmpty():
+        known = ["doc_id", "tag"]
+        named = named.join(clash.withColumn("clash", F.lit(True)), "doc_id", "left")
+        named = named.withColumn("tag", F.when(F.col("clash"), mark).otherwise(0)).drop("clash")
+    found = named.join(repeated_windows(named.select(*known, "text"), kind, hot), known, "left").select(*map(quoted, rows.columns), "ranges")
     return found.unionByName(rows.where(F.col("doc_id").isNull()).withColumn("ranges", F.lit(None).cast("array<struct<a:bigint,b:bigint>>")))
 
 

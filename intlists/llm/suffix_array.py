@@ -8,9 +8,11 @@ buckets of first bytes in ascending order and placing each suffix's predecessor.
 Common prefixes of neighbours in that order then tell which windows repeat.
 
 Null and empty texts, and texts shorter than a window, keep everything. Texts
-are taken whole, in UTF-8; rows that repeat repeat each other's bytes, and a
-doc_id is expected to name one text; rows without a doc_id are kept whole and
-match nothing. An empty table gives an empty result; only
+are taken whole, in UTF-8; rows that repeat repeat each other's bytes; rows of one
+doc_id with different texts are documents of their own; rows without a doc_id are
+kept whole and match nothing. A name whose contexts all have one hash (core and
+context: 64 bits each, of different bases) counts as one context; names of more
+than HOT different contexts are decided by two 64-bit hashes of each window. An empty table gives an empty result; only
 the id and text columns are read, so further columns can't clash.
 """
 
@@ -55,6 +57,9 @@ def blocks(data: np.ndarray, offs: np.ndarray, size: int = SIZE):
     up, down = POWERS_A.get(n + 1)
     total = np.zeros(n + 1, np.uint64)
     np.cumsum(values * up[:n], out=total[1:])
+    up2, down2 = POWERS_B.get(n + 1)
+    second = np.zeros(n + 1, np.uint64)
+    np.cumsum(values * up2[:n], out=second[1:])
     grams = (total[gram:] - total[: n - gram + 1]) * down[: n - gram + 1]
     grams ^= grams >> np.uint64(32)
     grams *= np.uint64(0xD6E8FEB86659FD93)
@@ -76,7 +81,7 @@ def blocks(data: np.ndarray, offs: np.ndarray, size: int = SIZE):
     a, p, first, n_win = anchor[starts], part[starts], starts, ends - starts + 1
     core = a - p * step
     key = mix64(_ranges(total, down, core, core - step + 1 + size) + p.astype(np.uint64))
-    ctx = mix64(_ranges(total, down, first, first + n_win - 1 + size) + ((a - first).astype(np.uint64) << np.uint64(20)) + n_win.astype(np.uint64))
+    ctx = mix64(_ranges(second, down2, first, first + n_win - 1 + size) + ((a - first).astype(np.uint64) << np.uint64(20)) + n_win.astype(np.uint64))
     doc = np.searchsorted(offs, first, "right") - 1
     return key, ctx, doc, first - offs[doc], n_win
 
@@ -285,4 +290,16 @@ def op5_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op5_suffix_array_dedup": op5_suffix_array_dedup}
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL = {
+    "op5_suffix_array_dedup": f"""
+with h as (select row_number() over () r, doc_id, encode(coalesce(text, '')) x from documents),
+wins as (select r, i, md5(x[i + 1:i + {SIZE}]) k from (select r, x, unnest(range(0, octet_length(x) - {SIZE - 1})) i from h)),
+again as (select r, i from (select r, i, count(*) over (partition by k) c from wins) where c > 1),
+fresh as (select r, i, case when i <= lag(i) over (partition by r order by i) + {SIZE} then 0 else 1 end f from again),
+runs as (select r, min(i) a, max(i) + {SIZE} b from (select r, i, sum(f) over (partition by r order by i) run from fresh) group by r, run),
+kept as (select r, a, b, hex(x[coalesce(lag(b) over w, 0) + 1:a]) piece, case when lead(a) over w is null then hex(x[b + 1:octet_length(x)]) else '' end rest
+  from runs join h using (r) window w as (partition by r order by a)),
+gone as (select r, sum(b - a)::bigint n, count(*) spans, string_agg(piece || rest, '' order by a) x from kept group by r)
+select doc_id, octet_length(h.x)::bigint n_bytes, coalesce(n, 0)::bigint n_removed, coalesce(spans, 0)::bigint n_spans,
+  sha256(coalesce(unhex(gone.x), h.x)) kept_sha256 from h left join gone using (r)"""
+}

@@ -1,4 +1,3 @@
-import hashlib
 import random
 import re
 from collections import Counter
@@ -102,6 +101,26 @@ def test_words_against_brute_force(spark, hot, size):
     assert sum(w[1] for w in want.values()) > 0
 
 
+@pytest.mark.parametrize("hot", [4096, 2])
+def test_one_id_with_different_texts(spark, hot):
+    texts = corpus(11)[:30]
+    rows = [(i // 3, t, "en") for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, DOCS).repartition(3)
+    got = sorted((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept)) for r in suffix_array.remove(df, size=60, hot=hot).collect())
+    assert got == sorted((d, *w) for (d, _, _), w in zip(rows, brute_bytes(texts, 60)))
+    least = {}
+    for d, t, _ in rows:
+        w = re.findall(r"[^\x20\x09-\x0D]+", t)
+        for i in range(len(w) - 7):
+            least[tuple(w[i : i + 8])] = min(least.get(tuple(w[i : i + 8]), d), d)
+    want = []
+    for d, t, _ in rows:
+        w = re.findall(r"[^\x20\x09-\x0D]+", t)
+        gone = {j for i in range(len(w) - 7) if least[tuple(w[i : i + 8])] < d for j in range(i, i + 8)}
+        want.append((d, len(w), len(gone), " ".join(x for j, x in enumerate(w) if j not in gone)))
+    assert sorted((r.doc_id, r.n_words, r.n_removed, r.kept) for r in recompression.remove(df, size=8, hot=hot).collect()) == sorted(want)
+
+
 def test_edges(spark):
     empty = spark.createDataFrame([], DOCS)
     assert suffix_array.remove(empty).count() == 0 and recompression.remove(empty).count() == 0
@@ -112,4 +131,4 @@ def test_edges(spark):
     assert a == [(0, 150_000, 0), (1, 150_000, 150_000), (1, 150_000, 150_000), (2, 0, 0)]
     b = sorted((r.doc_id or 0, r.n_words, r.n_removed) for r in recompression.remove(df).collect())
     assert b == [(0, 30_000, 0), (1, 30_000, 0), (1, 30_000, 0), (2, 0, 0)]
-    assert hashlib.sha256(b"").hexdigest()
+    assert {c for r in recompression.remove(df, columns=("key",)).collect() for c in r.asDict()} == {"doc_id", "n_words", "n_removed", "kept", "own_key"}
