@@ -8,11 +8,11 @@ block of vectors is skipped if |q| * (largest length in the block) stays below
 the k-th score (Cauchy-Schwarz); then a vector is skipped if its partial product
 over the first dimensions plus |rest of q| * |rest of v| does. What is left is
 scored exactly in whole numbers. Starting thresholds come from the HEAD longest
-vectors. Bounds carry a margin far above rounding, so nothing is lost.
+vectors, fed to the driver's searcher in slices like those of the tasks. Bounds carry a margin far above rounding, so nothing is lost.
 
 Queries are taken in blocks of at most QUERY_BLOCK vectors, each sent to all
-partitions once; a block's size is bounded by that parameter, not by the data.
-Every partition returns at most k rows a query, and a window keeps the best k.
+partitions once, and taken back when its results are written; a block's size is
+bounded by that parameter, not by the data. Every partition returns at most k rows a query, and a window keeps the best k.
 
 Null vectors, null ids and vectors with null or non-finite components take no
 part. A query's own id is never its result; ids that occur more than once are
@@ -32,7 +32,9 @@ from pyspark.sql import functions as F
 
 from intlists.llm.common import materialise
 
-SCALE, K, HEAD, QUERY_BLOCK, SUB = 1024, 10, 4096, 8192, 2048
+SCALE, K, HEAD, QUERY_BLOCK = 1024, 10, 4096, 8192
+#: Bounds (queries x vectors) that are held at once, and vectors of a slice at least.
+BOUNDS, SUB = 1 << 22, 64
 
 
 def whole_vectors(table: DataFrame, id_col: str, vec_col: str, scale: int = SCALE) -> DataFrame:
@@ -102,6 +104,12 @@ class Searcher:
         self.top = (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))
 
     def feed(self, ids: np.ndarray, c: np.ndarray) -> None:
+        """Slices of at most BOUNDS bounds, so memory depends on neither queries nor vectors."""
+        step = max(SUB, BOUNDS // max(1, len(self.ids)))
+        for a in range(0, len(ids), step):
+            self._slice(ids[a : a + step], c[a : a + step])
+
+    def _slice(self, ids: np.ndarray, c: np.ndarray) -> None:
         norm = np.sqrt((c * c).sum(1))
         slack = 1e-9 * (1 + self.norm * (norm.max() if len(norm) else 0))
         live = np.flatnonzero(self.norm * norm.max() + slack >= self.floor) if len(ids) else []
@@ -151,13 +159,14 @@ def top_k(table: DataFrame, is_query, k: int = K, id_col: str = "vec_id", vec_co
             ids, q, turn, floor_ = state.value
             s = Searcher(ids, q, turn, k, floor_)
             for batch in batches:
-                keys, c = np.asarray(batch.column(0)), _matrix(batch.column(1), q.shape[1])
-                for a in range(0, len(keys), SUB):
-                    s.feed(keys[a : a + SUB], c[a : a + SUB])
+                s.feed(np.asarray(batch.column(0)), _matrix(batch.column(1), q.shape[1]))
             i, v, score = s.top
             yield pa.RecordBatch.from_arrays([pa.array(ids[i]), pa.array(v), pa.array(score.astype(np.int64))], names=["query_id", "vec_id", "score"])
 
         found = vectors.select("vec_id", "v").mapInArrow(run, schema)
+        if blocks > 1:
+            found = materialise(found)
+            state.unpersist()
         out = found if out is None else out.unionByName(found)
     if out is None:
         out = spark.createDataFrame([], schema)
