@@ -7,8 +7,8 @@ Aho-Corasick pass over the text finds all seeds. The same count over finer piece
 drops most windows: an edit breaks at most one of disjoint pieces, so all but
 `errors` of them must stand near the seed. In the windows left the regex library's
 bounded-error matching verifies the notice and reports its span and number of
-edits. A window is as long as its notice, so the work is linear in the number of
-seeds.
+edits, counted in characters. A window is as long as its notice, so the work is
+linear in the number of seeds.
 
 Null and empty texts have no words, labels or spans and a score of 0. Repeated
 rows give repeated results, an empty table an empty one; texts are scanned whole;
@@ -125,7 +125,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
                     base.add(label)
                     places += np.searchsorted(starts, at).tolist()
         labels, score, spans = set(base), float(bool(base)), []
-        text = " ".join([raw[a:b].decode("latin-1") for a, b in zip(starts.tolist(), ends.tolist(), strict=True)])
+        text = " ".join([raw[a:b].decode() for a, b in zip(starts.tolist(), ends.tolist(), strict=True)])
         for k, a, b, edits in fuzzy_notices(text):
             notice, label, _ = NOTICES[k]
             labels.add(label)
