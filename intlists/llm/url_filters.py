@@ -10,8 +10,9 @@ many and rarely repeated are variable too and become `*`. Levels go on as long a
 some parent has enough templates below it to have that many children, however deep
 that is; the segments below it stay as they are. Each resulting
 template has the number of its urls that the rules block or allow; siblings
-whose block share does not differ significantly from their parent's are merged
-into one branch, and a template is rejected when its branch's share of blocked
+(templates that differ in their last segment only) with labelled urls whose block
+share does not differ significantly from their parent's are merged into one branch;
+siblings without labelled urls are judged by the prior alone; and a template is rejected when its branch's share of blocked
 urls, smoothed towards a prior, reaches a threshold.
 
 Nulls, urls without `://` and empty urls have an empty host and path; they match
@@ -34,7 +35,7 @@ RULES = (
     ("block", "example.com", "/de/"),
     ("allow", "org", "/fr/"),
 )
-#: Levels that run before it is looked at whether deeper ones are needed. The SQL has these only: it says the same of paths of up to DEPTH segments.
+#: Levels that run before it is looked at whether deeper ones are needed.
 DEPTH = 4
 #: A parent with more children than this, seen fewer than MIN_REPEATS times each on average, has a variable segment.
 MAX_CHILDREN, MIN_REPEATS = 16, 4
@@ -139,25 +140,20 @@ def _sql() -> str:
     test = "(host = '{1}' or ends_with(host, '.{1}')) and starts_with(path, '{2}')"
     name = "case " + " ".join(f"when {test.format(*r)} then '{r[1]}{r[2]}'" for r in ordered) + " end"
     given = "case " + " ".join(f"when {test.format(*r)} then '{r[0]}'" for r in ordered) + " end"
-    levels, last = [], "t0"
-    for i in range(1, DEPTH + 1):
-        levels.append(f"""
-f{i} as (select host, tpl from (select host, tpl, coalesce(seg[{i}], '') child, sum(n) n from {last} group by all)
-  group by host, tpl having count(*) > {MAX_CHILDREN} and sum(n) < {MIN_REPEATS} * count(*)),
-t{i} as (select t.host, t.lex, t.n, t.bad, t.known, t.seg, t.tpl || case when coalesce(t.seg[{i}], '') = '' then ''
-  when f.host is not null then '/*' else '/' || t.seg[{i}] end tpl
-  from {last} t left join f{i} f on f.host = t.host and f.tpl = t.tpl)""")
-        last = f"t{i}"
     return f"""
-with parts as (select page_id, coalesce(translate(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), '{UPPER}', '{LOWER}'), '') host,
+with recursive parts as (select page_id, coalesce(translate(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), '{UPPER}', '{LOWER}'), '') host,
   coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') path from pages),
 ruled as (select *, {name} as rule, {given} as given,
   array_to_string(list_transform(list_filter(string_split(path, '/'), lambda s: s <> ''),
-    lambda s: case when regexp_matches(s, '[0-9]') then '*' else s end)[1:{DEPTH}], '/') lex from parts),
-t0 as (select host, lex, count(*) n, count(*) filter (given = 'block') bad, count(given) known,
-  string_split(lex, '/') seg, '' tpl from ruled group by host, lex),
-{",".join(levels)},
-tree as (select *, regexp_replace(tpl, '/[^/]*$', '') parent from {last}),
+    lambda s: case when regexp_matches(s, '[0-9]') then '*' else s end), '/') lex from parts),
+t0 as (select host, lex, count(*) n, count(*) filter (given = 'block') bad, count(given) known, string_split(lex, '/') seg from ruled group by host, lex),
+deep as (select max(len(seg)) levels from t0),
+lev as (select host, lex, n, bad, known, seg, '' tpl, 0 as level from t0 union all
+  select host, lex, n, bad, known, seg, tpl || case when child = '' then '' when children > {MAX_CHILDREN} and urls < {MIN_REPEATS} * children then '/*' else '/' || child end, level + 1
+  from (select *, count(distinct child) over p as children, sum(n) over p as urls from (select *, coalesce(seg[level + 1], '') child from lev where level < (select levels from deep))
+    window p as (partition by host, tpl))),
+t as (select * from lev where level = (select levels from deep)),
+tree as (select *, regexp_replace(tpl, '/[^/]*$', '') parent from t),
 branch as (select host, parent, tpl, sum(bad)::double b, sum(known)::double k from tree group by all),
 tested as (select *, sum(b) over p as pb, sum(k) over p as pk from branch window p as (partition by host, parent)),
 alike as (select *, k > 0 and (b * pk - pb * k) * (b * pk - pb * k) <= 4 * k * pb * (pk - pb) as same from tested),
