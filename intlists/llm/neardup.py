@@ -21,8 +21,9 @@ Components use star contraction with one written table a round. Hot classes,
 buckets and centres are joined against sides of one row a key only.
 
 Texts without words have empty sets and link with nothing; null texts are empty.
-Repeated rows share their doc_id's component. Rows without a doc_id are kept and
-have no component. Empty tables give an empty result; only the id and text
+Repeated rows share their doc_id's component; where a doc_id names different texts,
+the smallest stands for all its rows. Rows without a doc_id are kept and have no
+component. Empty tables give an empty result; only the id and text
 columns are read, so further columns can't clash.
 """
 
@@ -35,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from intlists.llm.common import POWERS_A, documents, lowered, materialise, mix64, range_hashes, text_chunks, word_hashes, words_of
+from intlists.llm.common import POWERS_A, documents, drop, lowered, materialise, mix64, range_hashes, text_chunks, word_hashes, words_of
 
 SHINGLE, PERCENT = 5, 85
 BAND_ROWS, REGISTERS = 4, 112
@@ -281,7 +282,8 @@ def components(edges: DataFrame) -> DataFrame:
         low = large.groupBy("b").agg(F.min("a").alias("m"))
         small = large.join(low, "b")
         small = small.select("m", F.col("a").alias("b")).unionByName(small.select("m", "b")).select(F.col("m").alias("a"), "b").where("a < b").distinct()
-        edges = materialise(small)
+        before_edges, edges = edges, materialise(small)
+        drop(before_edges)
         after = mark(edges)
         if after == before:
             break
@@ -293,6 +295,17 @@ def components(edges: DataFrame) -> DataFrame:
 def classes(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text", crowd: int = CROWD, block: int = BLOCK) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every document."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    mark = F.xxhash64("text")
+    clash = docs.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min(mark).alias("low"), F.max(mark).alias("high"), F.count("*").alias("times")).where("low < high")
+    if clash.isEmpty():
+        return _classes(docs, percent, crowd, block)
+    one = docs.join(clash.select("doc_id"), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    found = _classes(docs.join(clash.select("doc_id"), "doc_id", "left_anti").unionByName(one), percent, crowd, block)
+    again = F.explode(F.array_repeat(F.lit(0), F.coalesce("times", F.lit(1)).cast("int")))
+    return found.join(clash.select("doc_id", "times"), "doc_id", "left").withColumn("again", again).drop("times", "again")
+
+
+def _classes(docs: DataFrame, percent: int, crowd: int, block: int) -> DataFrame:
     sketches = materialise(_sketches(docs))
     named = sketches.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
     reps = named.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("doc_id"), F.min("regs").alias("regs"))

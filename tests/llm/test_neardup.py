@@ -83,3 +83,11 @@ def test_components(spark):
     got = {r.node: r.root for r in neardup.components(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
     want = {i: 0 for i in range(301)} | {b: 1000 for a, b in edges if a == 1000} | {1000: 1000}
     assert got == want
+
+
+def test_one_id_with_different_texts(spark):
+    words = [f"w{i}" for i in range(60)]
+    a, b = " ".join(words), " ".join(reversed(words))
+    rows = [(1, a), (2, b), (2, a), (2, b), (3, a + " x"), (None, a), (4, None), (4, "")]
+    got = sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0, r.kept) for r in neardup.classes(spark.createDataFrame(rows, "doc_id bigint, text string")).collect())
+    assert got == [(0, 56, 0, True), (1, 56, 1, True), (2, 56, 1, False), (2, 56, 1, False), (2, 56, 1, False), (3, 57, 1, False), (4, 0, 4, True), (4, 0, 4, True)]
