@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from intlists.llm.common import documents, lowered, mix64, text_chunks, word_hashes, words_of
+from intlists.llm.common import documents, lowered, mix64, quoted, text_chunks, word_hashes, words_of
 
 TRAIN_ROWS = 8_000
 WORD_SLOTS, SHAPE_SLOTS, BUCKETS, RANK = 1 << 14, 1 << 10, 16, 8
@@ -170,7 +170,7 @@ def score(docs: DataFrame, model: Machine, id_col: str = "doc_id", text_col: str
 def kept_documents(docs: DataFrame, model: Machine, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
     """The rows of `docs`, with all their columns, that score at least the threshold."""
     name = "score"
-    while name in docs.columns:
+    while name in map(str.lower, docs.columns):
         name += "_"
     return _scored(docs, model, docs.columns, text_col, name).where(F.col(f"`{name}`") >= threshold).drop(name)
 
@@ -187,7 +187,7 @@ def _scored(docs: DataFrame, model: Machine, columns: list[str], text_col: str,
             yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in places), pa.array(np.concatenate([np.zeros(0), *out]), pa.float64())], names=[*columns, name])
 
     kinds = dict(docs.dtypes)
-    return docs.mapInArrow(run, ", ".join(f"`{c}` {kinds[c]}" for c in columns) + f", `{name}` double")
+    return docs.toDF(*(f"c{i}" for i in range(len(docs.columns)))).mapInArrow(run, ", ".join(f"{quoted(c)} {kinds[c]}" for c in columns) + f", `{name}` double")
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

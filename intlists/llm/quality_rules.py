@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from intlists.llm.common import SPACES, ascii_lower, documents
+from intlists.llm.common import SPACES, ascii_lower, documents, quoted
 
 SYMBOLS = "#*$%&|<>"
 WINDOW = 8
@@ -112,7 +112,7 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 
 def kept_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """The rows of `docs`, with all their columns, that no rule rejects."""
-    rows = measures(docs, text_col, F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
+    rows = measures(docs, text_col, F.struct(*[F.col(quoted(c)) for c in docs.columns]))
     # Filters on results must stay above the projection: pushed into it, they would hold
     # each measure's whole expression once for every time a rule names it. An always
     # true test of a value that is not deterministic keeps them there.

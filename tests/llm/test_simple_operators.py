@@ -94,6 +94,67 @@ def test_notices_with_all_their_errors_in_different_words(k):
     assert hit == 4 * len(long)
 
 
+def least_edits(notice, text):
+    """For each end in `text`, the fewest edits between the notice and any stretch that ends there."""
+    row = list(range(len(notice) + 1))
+    out = [row[-1]]
+    for c in text:
+        last, row = row, [0]
+        for j, x in enumerate(notice, 1):
+            row.append(min(last[j - 1] + (x != c), last[j] + 1, row[j - 1] + 1))
+        out.append(row[-1])
+    return out
+
+
+def test_notices_against_plain_edit_distances():
+    """A notice is found if and only if some stretch is within its edits; spans tell true edits."""
+    rng = random.Random(12)
+    seen = missed = 0
+    for n in range(400):
+        k = rng.randrange(len(license_scan.NOTICES))
+        notice, _, errors = license_scan.NOTICES[k]
+        text = list(notice)
+        for _ in range(rng.randint(0, errors + 2)):
+            at, kind = rng.randrange(len(text)), rng.random()
+            if kind < 0.34 and len(text) > 1:
+                del text[at]
+            elif kind < 0.67:
+                text[at] = rng.choice("abdelnsté7")
+            else:
+                text.insert(at, rng.choice("abdelnsté7 "))
+        text = " ".join((" ".join(rng.choices(["lorem", "the", "gnu", "license", "by"], k=rng.randint(0, 6))) + " " + "".join(text) + " " + rng.choice(["", "dolor sit", "public license"])).split())
+        found = license_scan.fuzzy_notices(text)
+        for j, (other, _, bound) in enumerate(license_scan.NOTICES):
+            best = min(least_edits(other, text))
+            own = [f for f in found if f[0] == j]
+            assert bool(own) == (best <= bound), (other, text)
+            for _, a, b, edits in own:
+                assert min(least_edits(other, text[a:b])) <= least_edits(other, text[a:b])[-1] <= edits <= bound
+            seen += bool(own)
+            missed += best > bound
+    assert seen > 300 and missed > 300
+
+
+def test_labels_and_spans_of_documents(spark):
+    """Labels are the base ones and those of the notices found; spans name their words; edits count characters."""
+    rng = random.Random(13)
+    fill = ["lorem", "ébène", "MIT", "x9", "été"]
+    texts = []
+    for n, (notice, _, errors) in enumerate(license_scan.NOTICES * 3):
+        words = notice.split()
+        at = rng.choice([i for i, w in enumerate(words) if len(w) > 2])
+        words[at] = words[at][:1] + "é" + words[at][2:]  # one character, two bytes
+        texts.append(" ".join(rng.choices(fill, k=n % 7)) + " - " + "  ".join(words).upper().replace("É", "é") + "! " + " ".join(rng.choices(fill, k=3)))
+    for r in license_scan.scan(docs(spark, texts)).collect():
+        notice, label, _ = license_scan.NOTICES[r.doc_id % len(license_scan.NOTICES)]
+        own = next(x for x in r.spans if x.notice == notice)
+        before = len(re.findall(WORD, texts[r.doc_id].split(" - ")[0]))
+        assert own.edits == 1 and (own.first_word, own.last_word) == (before, before + len(notice.split()) - 1)
+        known = {lab for n, lab, _ in license_scan.NOTICES if n in {x.notice for x in r.spans}}
+        assert set(filter(None, r.labels.split(","))) == known | set(filter(None, r.base_labels.split(","))) and label in known
+        assert r.score == max([float(bool(r.base_labels))] + [round(1 - x.edits / len(x.notice), 6) for x in r.spans])
+
+
 # --- quality rules
 
 def test_quality_rules(spark):
@@ -159,6 +220,20 @@ def test_template_tree_rejects_impure_branches(spark):
     assert got["http://bad.com/ads/other"] == "block" and got["http://bad.com/news/other"] == "allow"
 
 
+def test_sql_says_the_same_of_deep_paths(spark):
+    import duckdb
+
+    rng = random.Random(14)
+    parts = ["a", "b", "c1", "*", "ads", "de", "fr", ""] + [f"w{chr(97 + i % 26)}{'k' * (i // 26)}" for i in range(80)]
+    urls = [f"http://{rng.choice(['x.com', 'example.com', 'y.net', 'z.org'])}/" + "/".join(rng.choices(parts[:8], k=rng.randint(0, 9)) + [rng.choice(parts)] * rng.randint(0, 1)) for _ in range(3000)]
+    pages = spark.createDataFrame([(i, u) for i, u in enumerate([*urls, "", None])], "page_id bigint, url string")
+    got = sorted(tuple(r) for r in url_filters.judge_urls(pages).select("page_id", "host", "path", "rule", "verdict", "template").collect())
+    db = duckdb.connect()
+    db.register("pages", pages.toArrow())
+    want = db.execute(f"select page_id, host, path, rule, verdict, template from ({url_filters.ORACLE_SQL['op8_url_filters']}) order by 1").fetchall()
+    assert got == want and len({t[-1].count("/") for t in got}) > 8 and any("/*" in t[-1] for t in got)
+
+
 # --- exact top-k
 
 @pytest.mark.parametrize("d", [1, 7, 64])
@@ -180,6 +255,21 @@ def test_top_k_against_brute_force(spark, d):
         assert sorted(got[q]) == [(k + 1, i, int(s[i])) for k, i in enumerate(best)]
 
 
+def test_many_query_blocks_and_slices(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    x = rng.normal(0, 1, (500, 8))
+    frame = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id bigint, embedding array<double>")
+    monkeypatch.setattr(topk, "QUERY_BLOCK", 40)
+    monkeypatch.setattr(topk, "BOUNDS", 1000)
+    got = {(r.query_id, r.rank): (r.vec_id, r.score) for r in topk.top_k(frame, F.col("vec_id") % 4 == 0, k=3).collect()}
+    whole = np.floor(1024 * x).astype(np.int64)
+    assert len(got) == 3 * 125
+    for q in range(0, 500, 4):
+        s = whole @ whole[q]
+        for k, i in enumerate(sorted((i for i in range(500) if i != q), key=lambda i: (-s[i], i))[:3]):
+            assert got[q, k + 1] == (i, int(s[i]))
+
+
 def test_top_k_edges(spark):
     schema = "vec_id bigint, embedding array<float>"
     assert topk.top_k(spark.createDataFrame([], schema), F.col("vec_id") % 2 == 0).count() == 0
@@ -210,6 +300,10 @@ def test_classifier_learns_and_holds_out(spark):
     assert len(got) == 902 and len(held) > 100
     assert all((r.score >= 0.3) == (r.doc_id % 3 > 0) for r in held)
     assert quality_fm.kept_documents(df, model).columns == df.columns
+    clash = df.withColumnRenamed("row", "Score")
+    assert quality_fm.kept_documents(clash, model).columns == clash.columns
+    long = docs(spark, [good[0] * 40_000, bad[0] * 40_000])
+    assert [r.score >= 0.3 for r in quality_fm.score(long, model).orderBy("doc_id").collect()] == [True, False]
     untrained = quality_fm.train(df, labels.where("quality = 1"))
     assert {r.score for r in quality_fm.score(df.limit(3), untrained).collect()} == {0.5}
     assert quality_fm.score(docs(spark, []), model).count() == 0
