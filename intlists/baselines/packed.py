@@ -4,18 +4,26 @@ from __future__ import annotations
 
 import numpy as np
 
-from intlists.baselines.common import BitReader, Codec, bit_lengths, fixed_bits, get_varbyte, put_varbyte, unpack_bits
+from intlists.baselines.common import Bits, Codec, bit_lengths, bits_many, fixed_bits, get_varbyte, headed, of_many, put_varbyte, ranks, starts_of, unpack_bits
 
 
-def packed_encode(v: np.ndarray) -> bytes:
-    if not len(v):
-        return b""
-    w = int(bit_lengths(v).max())
-    return bytes([w]) + fixed_bits(v, np.full(len(v), w))
+def packed_many(v: np.ndarray, offs: np.ndarray):
+    """The width of the largest value in a byte, then all values at that width."""
+    n = np.diff(offs)
+    full = n > 0
+    width = np.zeros(len(n), np.int64)
+    if len(v):
+        width[full] = np.maximum.reduceat(bit_lengths(v), offs[:-1][full])
+    data, at = bits_many(v, np.repeat(width, n), offs)
+    out, at = headed(width[full], data, np.append(at[:-1][full], at[-1]))
+    return out, np.append(at, at[-1])[np.cumsum(np.append(0, full))]
 
 
-def packed_decode(raw: bytes, n: int) -> np.ndarray:
-    return unpack_bits(raw[1:], raw[0], n) if n else np.zeros(0, np.int64)
+def packed_values(data, offs, counts):
+    width = np.zeros(len(counts), np.int64)
+    width[counts > 0] = data[offs[:-1][counts > 0]]
+    each = np.repeat(width, counts)
+    return Bits(data).get(np.repeat(8 * (offs[:-1] + 1), counts) + ranks(counts) * each, each)
 
 
 def patched_at(v: np.ndarray, w: int) -> bytes:
@@ -55,64 +63,61 @@ def optpfor_encode(v: np.ndarray) -> bytes:
     return patched_at(v, int(np.argmin(size)))
 
 
-def unary_encode(v):
-    return fixed_bits(np.ones(len(v)), np.asarray(v))
+def gamma_many(v, offs):
+    return bits_many(v, 2 * bit_lengths(v) - 1, offs)
 
 
-def unary_decode(raw, n):
-    r = BitReader(raw)
-    return np.array([r.unary() + 1 for _ in range(n)], np.int64)
+def in_step(step):
+    """A decoder of codes that follow each other: step(bits, places) gives the values at
+    the places and the bits they took. All blocks advance together."""
 
+    def decode(data, offs, counts):
+        bits, first = Bits(data), starts_of(counts)
+        out = np.zeros(int(first[-1]), np.int64)
+        at, live = 8 * offs[:-1], np.flatnonzero(counts)
+        for j in range(int(counts.max(initial=0))):
+            live = live[counts[live] > j]
+            out[first[live] + j], took = step(bits, at[live])
+            at[live] += took
+        return out
 
-def gamma_encode(v):
-    n = bit_lengths(v)
-    return fixed_bits(np.asarray(v), 2 * n - 1)
+    return decode
 
 
-def _gamma(r: BitReader) -> int:
-    k = r.unary()
-    return 1 << k | r.get(k)
+def _gamma(bits: Bits, at: np.ndarray):
+    k = bits.zeros(at)
+    return (1 << k) | bits.get(at + k + 1, k), 2 * k + 1
 
 
-def gamma_decode(raw, n):
-    r = BitReader(raw)
-    return np.array([_gamma(r) for _ in range(n)], np.int64)
+def _delta(bits: Bits, at: np.ndarray):
+    n, took = _gamma(bits, at)
+    return (1 << (n - 1)) | bits.get(at + took, n - 1), took + n - 1
 
 
-def delta_encode(v):
-    v = np.asarray(v)
+def delta_many(v, offs):
     n = bit_lengths(v)
-    head = 2 * bit_lengths(n) - 1
     values = np.stack([n, v - (1 << (n - 1))], 1).ravel()
-    return fixed_bits(values, np.stack([head, n - 1], 1).ravel())
-
-
-def delta_decode(raw, n):
-    r, out = BitReader(raw), []
-    for _ in range(n):
-        k = _gamma(r)
-        out.append(1 << (k - 1) | r.get(k - 1))
-    return np.array(out, np.int64)
+    return bits_many(values, np.stack([2 * bit_lengths(n) - 1, n - 1], 1).ravel(), 2 * offs)
 
 
 def rice(k: int) -> Codec:
-    def encode(v):
-        v = np.asarray(v) - 1
+    def many(v, offs):
+        v = v - 1
         values = np.stack([np.ones(len(v), np.int64), v & ((1 << k) - 1)], 1).ravel()
-        return fixed_bits(values, np.stack([(v >> k) + 1, np.full(len(v), k)], 1).ravel())
+        return bits_many(values, np.stack([(v >> k) + 1, np.full(len(v), k)], 1).ravel(), 2 * offs)
 
-    def decode(raw, n):
-        r = BitReader(raw)
-        return np.array([(r.unary() << k | r.get(k)) + 1 for _ in range(n)], np.int64)
+    def step(bits, at):
+        n = bits.zeros(at)
+        return (n << k | bits.get(at + n + 1, np.full(len(at), k))) + 1, n + 1 + k
 
-    return Codec(f"rice{k}", encode, decode)
+    return of_many(f"rice{k}", many, in_step(step))
 
 
 CODECS = [
-    Codec("packed", packed_encode, packed_decode),
+    of_many("packed", packed_many, packed_values),
     Codec("pfor", pfor_encode, patched_decode),
     Codec("optpfor", optpfor_encode, patched_decode),
-    Codec("gamma", gamma_encode, gamma_decode),
-    Codec("delta", delta_encode, delta_decode),
+    of_many("gamma", gamma_many, in_step(_gamma)),
+    of_many("delta", delta_many, in_step(_delta)),
     rice(3),
 ]

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from intlists.baselines import bytewise, entropy, packed, sets, words
-from intlists.baselines.common import Codec
+from intlists.baselines.common import Codec, headed, starts_of
 from intlists.functions import columns as C
 
 CODECS: dict[str, Codec] = {c.name: c for m in (bytewise, words, packed, sets) for c in m.CODECS}
@@ -34,35 +34,86 @@ PAYLOAD = "stream string, list_id bigint, block_no bigint, n int, base bigint, l
 _BLOCK = "stream string, list_id bigint, block_no bigint, n int, base bigint, last bigint, vals array<bigint>"
 
 
+def raw_of(column) -> tuple[np.ndarray, np.ndarray]:
+    """Bytes and offsets of a pyarrow binary array, offsets from 0."""
+    offs = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64) if len(column) else np.zeros(1, np.int64)
+    data = column.buffers()[2]
+    data = np.frombuffer(data, np.uint8)[offs[0] : offs[-1]] if data is not None and offs[-1] > offs[0] else np.zeros(0, np.uint8)
+    return data, offs - offs[0]
+
+
+def binary(data: np.ndarray, offs: np.ndarray) -> pa.Array:
+    return pa.Array.from_buffers(pa.binary(), len(offs) - 1, [None, pa.py_buffer(offs.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(data))])
+
+
+def values_of(column) -> tuple[np.ndarray, np.ndarray]:
+    """Flat values and offsets of a pyarrow list array, offsets from 0."""
+    offs = np.asarray(column.offsets).astype(np.int64)
+    return np.asarray(column.values)[offs[0] : offs[-1]], offs - offs[0]
+
+
+def lists(flat: np.ndarray, offs: np.ndarray) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(flat.astype(np.int64, copy=False)))
+
+
+def encode_batch(codec: Codec, flat: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    if codec.encode_many:
+        return codec.encode_many(flat, offs)
+    raw = [codec.encode(flat[a:b]) for a, b in zip(offs, offs[1:], strict=False)]
+    return np.frombuffer(b"".join(raw), np.uint8), starts_of(np.array([len(r) for r in raw], np.int64))
+
+
+def decode_batch(codec: Codec, data: np.ndarray, offs: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    if codec.decode_many:
+        return codec.decode_many(data, offs, counts)
+    raw = data.tobytes()
+    return np.concatenate([np.zeros(0, np.int64), *(codec.decode(raw[a:b], n) for a, b, n in zip(offs[:-1].tolist(), offs[1:].tolist(), counts.tolist(), strict=True))])
+
+
+def absolute(flat: np.ndarray, counts: np.ndarray, own: np.ndarray, base: np.ndarray) -> np.ndarray:
+    """Running sums behind `base` in the blocks marked by `own`; other blocks as they are."""
+    total = np.cumsum(flat)
+    first = starts_of(counts)[:-1]
+    before = np.where(first > 0, total[np.maximum(first - 1, 0)], 0) if len(flat) else first
+    return np.where(np.repeat(own, counts), total + np.repeat(base - before, counts), flat)
+
+
+def is_docids(streams) -> np.ndarray:
+    import pyarrow.compute as pc
+
+    return np.asarray(pc.equal(streams, "docids"))
+
+
 def encode(blocks: DataFrame, name: str) -> DataFrame:
     codec = CODECS[name]
 
     def run(batches):
         for batch in batches:
-            offs, flat = np.asarray(batch.column(6).offsets), np.asarray(batch.column(6).values)
-            raw = [codec.encode(flat[a:b]) for a, b in zip(offs, offs[1:], strict=False)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array([name] * len(raw)), pa.array(map(len, raw), pa.int64()), pa.array(raw, pa.binary())], names=[*_KEY, "codec", "nbytes", "payload"])
+            if not batch.num_rows:
+                continue
+            data, offs = encode_batch(codec, *values_of(batch.column(6)))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array([name] * batch.num_rows), pa.array(np.diff(offs)), binary(data, offs)], names=[*_KEY, "codec", "nbytes", "payload"])
 
     return blocks.select(*_KEY, "vals").mapInArrow(run, PAYLOAD)
 
 
-def decode(encoded: DataFrame, name: str) -> DataFrame:
+def decode(encoded: DataFrame, name: str, documents: bool = False) -> DataFrame:
+    """Block rows. With `documents`, those of docids hold documents instead of gaps."""
     codec = CODECS[name]
 
     def run(batches):
         for batch in batches:
-            vals = [codec.decode(r, n) for r, n in zip(batch.column(6).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:6], _lists(vals)], names=[*_KEY, "vals"])
+            if not batch.num_rows:
+                continue
+            counts = np.asarray(batch.column(3)).astype(np.int64)
+            vals = decode_batch(codec, *raw_of(batch.column(6)), counts)
+            if documents:
+                vals = absolute(vals, counts, is_docids(batch.column(0)), np.asarray(batch.column(4)))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:6], lists(vals, starts_of(counts))], names=[*_KEY, "vals"])
 
     return encoded.select(*_KEY, "payload").mapInArrow(run, _BLOCK)
 
 
-def _lists(vals: list[np.ndarray]) -> pa.Array:
-    offs = np.concatenate([[0], np.cumsum([len(v) for v in vals])]).astype(np.int32)
-    flat = np.concatenate(vals) if vals else np.zeros(0, np.int64)
-    return pa.ListArray.from_arrays(pa.array(offs), pa.array(flat.astype(np.int64)))
-
-
 # --- codecs that need a model of the whole stream
 
 def entropy_models(full: DataFrame) -> dict[tuple[str, int], np.ndarray]:
@@ -72,7 +123,9 @@ def entropy_models(full: DataFrame) -> dict[tuple[str, int], np.ndarray]:
     folded = F.transform(v, lambda x: F.when(x <= entropy.DIRECT - 1, x - 1).otherwise(
         entropy.DIRECT - 1 + F.when(x < entropy.DIRECT, 0).when(x < entropy.DIRECT + 256, 1).when(x < entropy.DIRECT + 65536, 2).when(x < entropy.DIRECT + (1 << 24), 3).otherwise(4)))
     mid = F.element_at(F.array_sort(v), F.floor((F.size(v) + 1) / 2).cast("int"))
-    rows = full.select("stream", C.context_max_median(F.array_max(v), mid).alias("context"), F.explode(folded).alias("symbol"))
+    # The context in a projection of its own: beside explode it would be computed for every value.
+    rows = full.select("stream", C.context_max_median(F.array_max(v), mid).alias("context"), "vals")
+    rows = rows.select("stream", "context", F.explode(folded).alias("symbol"))
     rows = rows.groupBy("stream", "context", "symbol").agg(F.count("*").alias("n")).collect()
     counts: dict[tuple[str, int], np.ndarray] = {}
     for r in rows:
@@ -87,37 +140,47 @@ def model_bytes(models: dict) -> int:
 
 def entropy_encode(full: DataFrame, models: dict) -> DataFrame:
     """Payload: the context byte, then the coded block."""
-    shipped = full.sparkSession.sparkContext.broadcast(models)
+    keys = sorted(models)
+    shipped = full.sparkSession.sparkContext.broadcast((keys, [models[k] for k in keys]))
 
     def run(batches):
+        keys, own = shipped.value
+        number = {k: i for i, k in enumerate(keys)}
+        freq, start, _ = entropy.tables(own)
         for batch in batches:
             n = batch.num_rows
             if not n:
                 continue
-            v = np.asarray(batch.column(6).flatten(), dtype=np.int64).reshape(n, -1)
-            ctx, streams = entropy.context_of(v), np.array(batch.column(0).to_pylist(), object)
-            raw: list = [b""] * n
-            for key in set(zip(streams.tolist(), ctx.tolist(), strict=True)):
-                at = np.flatnonzero((streams == key[0]) & (ctx == key[1]))
-                for i, p in zip(at, entropy.encode_rows(v[at], shipped.value[key]), strict=True):
-                    raw[i] = bytes([key[1]]) + p
-            yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array(["ans_ctx"] * n), pa.array(map(len, raw), pa.int64()), pa.array(raw, pa.binary())], names=[*_KEY, "codec", "nbytes", "payload"])
+            v = values_of(batch.column(6))[0].reshape(n, -1)
+            ctx = entropy.context_of(v)
+            model = np.array([number[k] for k in zip(batch.column(0).to_pylist(), ctx.tolist(), strict=True)], np.int64)
+            data, offs = headed(ctx.astype(np.uint8), *entropy.encode_many(v, model, freq, start))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array(["ans_ctx"] * n), pa.array(np.diff(offs)), binary(data, offs)], names=[*_KEY, "codec", "nbytes", "payload"])
 
     return full.select(*_KEY, "vals").mapInArrow(run, PAYLOAD)
 
 
-def entropy_decode(encoded: DataFrame, models: dict, size: int) -> DataFrame:
-    shipped = encoded.sparkSession.sparkContext.broadcast(models)
+def entropy_decode(encoded: DataFrame, models: dict, size: int, documents: bool = False) -> DataFrame:
+    keys = sorted(models)
+    shipped = encoded.sparkSession.sparkContext.broadcast((keys, [models[k] for k in keys]))
 
     def run(batches):
+        keys, own = shipped.value
+        number = {k: i for i, k in enumerate(keys)}
+        made = entropy.tables(own)
         for batch in batches:
-            raw, streams = batch.column(6).to_pylist(), batch.column(0).to_pylist()
-            vals = np.zeros((len(raw), size), np.int64)
-            keys = list(zip(streams, (p[0] for p in raw), strict=True))
-            for key in set(keys):
-                at = [i for i, k in enumerate(keys) if k == key]
-                vals[at] = entropy.decode_rows([raw[i][1:] for i in at], size, shipped.value[key])
-            yield pa.RecordBatch.from_arrays([*batch.columns[:6], _lists(list(vals))], names=[*_KEY, "vals"])
+            n = batch.num_rows
+            if not n:
+                continue
+            data, offs = raw_of(batch.column(6))
+            model = np.array([number[k] for k in zip(batch.column(0).to_pylist(), data[offs[:-1]].tolist(), strict=True)], np.int64)
+            body = np.ones(len(data), bool)
+            body[offs[:-1]] = False
+            vals = entropy.decode_many(data[body], offs - np.arange(n + 1), size, model, *made).ravel()
+            counts = np.full(n, size)
+            if documents:
+                vals = absolute(vals, counts, is_docids(batch.column(0)), np.asarray(batch.column(4)))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:6], lists(vals, starts_of(counts))], names=[*_KEY, "vals"])
 
     return encoded.select(*_KEY, "payload").mapInArrow(run, _BLOCK)
 

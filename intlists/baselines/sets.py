@@ -6,66 +6,101 @@ written in front as a byte varint and charged.
 
 from __future__ import annotations
 
+from functools import lru_cache
+
 import numpy as np
 
-from intlists.baselines.common import BitReader, BitWriter, Codec, fixed_bits, get_varbyte, put_varbyte, unpack_bits
+from intlists.baselines.common import (
+    BitReader, Bits, Codec, bit_lengths, bits_many, fixed_bits, get_varbyte, of_many, put_varbyte, ranks, starts_of, unpack_bits, varbyte_many,
+)
 
 
-def truncated_bits(size: int) -> tuple[int, int]:
-    """Shorter width and how many values have it, for numbers below `size`."""
-    k = (size - 1).bit_length()
-    return max(k - 1, 0), (1 << k) - size
+@lru_cache(maxsize=1024)
+def interp_order(n: int) -> np.ndarray:
+    """Nodes (left neighbour + 1, middle, right neighbour) of n elements whose last is
+    known: the middle of a stretch first, then its left and right halves."""
+    out, todo = [], [(0, n - 1)]
+    while todo:
+        a, b = todo.pop()
+        if b > a:
+            m = a + (b - a) // 2
+            out.append((a, m, b))
+            todo += [(m + 1, b), (a, m)]
+    return np.array(out, np.int64).reshape(-1, 3)
 
 
-def interp_encode(v: np.ndarray) -> bytes:
-    """The middle element in the range its neighbours leave it, then both halves."""
-    if not len(v):
-        return b""
-    s, w = np.cumsum(v).tolist(), BitWriter()
-    todo = [(0, len(s) - 1, 1, s[-1] - 1)]
-    while todo:
-        a, b, lo, hi = todo.pop()
-        n = b - a
-        if n <= 0 or hi - lo + 1 == n:
-            continue
-        m = a + n // 2
-        low = lo + (m - a)
-        size = hi - (b - 1 - m) - low + 1
-        short, many = truncated_bits(size)
-        x = s[m] - low
-        if size > 1:
-            w.put(x, short) if x < many else w.put(x + many, short + 1)
-        todo += [(m + 1, b, s[m] + 1, hi), (a, m, lo, s[m] - 1)]
-    return put_varbyte(np.array([s[-1]])) + w.done()
-
-
-def interp_decode(raw: bytes, n: int) -> np.ndarray:
-    if not n:
-        return np.zeros(0, np.int64)
-    top, at = get_varbyte(raw, 1)
-    s, r = [0] * n, BitReader(raw[at:])
-    s[-1] = int(top[0])
-    todo = [(0, n - 1, 1, s[-1] - 1)]
-    while todo:
-        a, b, lo, hi = todo.pop()
-        k = b - a
-        if k <= 0:
-            continue
-        if hi - lo + 1 == k:
-            s[a:b] = range(lo, hi + 1)
+def _truncated(size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Shorter width and how many values have it, for numbers below `size`."""
+    k = bit_lengths(size - 1)
+    return np.maximum(k - 1, 0), (np.int64(1) << k) - size
+
+
+def _by_count(counts: np.ndarray):
+    for n in np.unique(counts[counts > 0]).tolist():
+        yield n, np.flatnonzero(counts == n)
+
+
+def interp_many(v: np.ndarray, offs: np.ndarray):
+    """The last sum as byte varint; then the middle element in the range that its
+    neighbours leave it, and both halves. All nodes of all blocks of one length at once."""
+    counts = np.diff(offs)
+    total = starts_of(v)
+    last = total[offs[1:]] - total[offs[:-1]]
+    head, head_at = varbyte_many(last[counts > 0], np.arange(int((counts > 0).sum()) + 1))
+    nodes = np.maximum(counts - 1, 0)
+    at = starts_of(nodes)
+    values, widths = np.zeros(int(at[-1]), np.int64), np.zeros(int(at[-1]), np.int64)
+    for n, own in _by_count(counts):
+        if n == 1:
             continue
-        m = a + k // 2
-        low = lo + (m - a)
-        size = hi - (b - 1 - m) - low + 1
-        short, many = truncated_bits(size)
-        x = 0
-        if size > 1:
-            x = r.get(short)
-            if x >= many:
-                x = (x << 1 | r.get(1)) - many
-        s[m] = low + x
-        todo += [(m + 1, b, s[m] + 1, hi), (a, m, lo, s[m] - 1)]
-    return np.diff(np.concatenate([[0], s]))
+        a, m, b = interp_order(n).T
+        s = np.zeros((len(own), n + 1), np.int64)
+        s[:, 1:] = total[offs[own][:, None] + 1 + np.arange(n)] - total[offs[own]][:, None]
+        low = s[:, a] + 1 + (m - a)
+        size = s[:, b + 1] - (b - 1 - m) - low
+        short, many = _truncated(size)
+        x = s[:, m + 1] - low
+        long = x >= many
+        to = at[own][:, None] + np.arange(n - 1)
+        values[to] = np.where(size > 1, x + np.where(long, many, 0), 0)
+        widths[to] = np.where(size > 1, short + long, 0)
+    bits, bits_at = bits_many(values, widths, at)
+    heads = np.zeros(len(counts), np.int64)
+    heads[counts > 0] = np.diff(head_at)
+    out_at = starts_of(heads + np.diff(bits_at))
+    out = np.zeros(int(out_at[-1]), np.uint8)
+    out[np.repeat(out_at[:-1], heads) + ranks(heads)] = head
+    body = np.diff(bits_at)
+    out[np.repeat(out_at[:-1] + heads, body) + ranks(body)] = bits
+    return out, out_at
+
+
+def interp_values(data: np.ndarray, offs: np.ndarray, counts: np.ndarray):
+    """Nodes in order, in step over all blocks of one length: a number's place depends on
+    the widths of all before it."""
+    out, first, bits = np.zeros(int(counts.sum()), np.int64), starts_of(counts), Bits(data)
+    for n, own in _by_count(counts):
+        s, at = np.zeros((n + 1, len(own)), np.int64), offs[own].copy()
+        open_ = np.arange(len(own))
+        for k in range(10):
+            byte = data[at[open_]]
+            s[n, open_] |= (byte & 127).astype(np.int64) << (7 * k)
+            at[open_] += 1
+            open_ = open_[byte < 128]
+            if not len(open_):
+                break
+        at *= 8
+        for a, m, b in interp_order(n).tolist():
+            low = s[a] + (1 + m - a)
+            size = s[b + 1] - (b - 1 - m) - low
+            short, many = _truncated(size)
+            x = bits.get(at, short)
+            more = (x >= many) & (size > 1)
+            x = np.where(more, (x << 1 | bits.get(at + short, more.astype(np.int64))) - many, x)
+            at += np.where(size > 1, short + more, 0)
+            s[m + 1] = low + np.where(size > 1, x, 0)
+        out[first[own][:, None] + np.arange(n)] = np.diff(s, axis=0).T
+    return out
 
 
 def ef_bits(n: int, universe: int) -> int:
@@ -97,22 +132,27 @@ def partitions(s: np.ndarray, optimal: bool, step: int = 16, uniform: int = 64)
     n = len(s)
     if not optimal:
         return [*range(uniform, n, uniform), n]
-    ends = [*range(step, n, step), n]
-    best, prev = {0: 0}, {}
-    starts = [0, *ends]
-    for e in ends:
-        best[e], prev[e] = min((best[a] + _part_bits(s, a, e), a) for a in starts if a < e)
-    out, e = [], n
+    ends = np.array([0, *range(step, n, step), n])
+    sums = np.concatenate([[0], s])[ends]
+    count, width = ends[None, :] - ends[:, None], sums[None, :] - sums[:, None]
+    cost = _part_bits(np.maximum(count, 1), np.maximum(width, 1))
+    best, prev = [0], [0]
+    for e in range(1, len(ends)):
+        total = np.array(best) + cost[:e, e]
+        prev.append(int(np.argmin(total)))
+        best.append(int(total[prev[e]]))
+    out, e = [], len(ends) - 1
     while e:
-        out.append(e)
+        out.append(int(ends[e]))
         e = prev[e]
     return out[::-1]
 
 
-def _part_bits(s: np.ndarray, a: int, e: int) -> int:
-    n, width = e - a, int(s[e - 1]) - (int(s[a - 1]) if a else 0)
-    head = 16 + 7 * max(1, -(-width.bit_length() // 7)) + 7
-    return head + (0 if n == width else min(ef_bits(n, width), width))
+def _part_bits(n: np.ndarray, width: np.ndarray) -> np.ndarray:
+    """Bits of partitions of n numbers in a range, with their headers."""
+    head = 16 + 7 * np.maximum(1, -(-bit_lengths(width) // 7)) + 7
+    low = np.maximum(0, bit_lengths(width // n) - 1)
+    return head + np.where(n == width, 0, np.minimum(n * low + n + (width >> low) + 1, width))
 
 
 def _pef_encode(optimal: bool):
@@ -166,7 +206,7 @@ def pef_decode(raw: bytes, n: int) -> np.ndarray:
 
 
 CODECS = [
-    Codec("interp", interp_encode, interp_decode),
+    of_many("interp", interp_many, interp_values),
     Codec("pef", _pef_encode(True), pef_decode),
     Codec("pef_uniform", _pef_encode(False), pef_decode),
 ]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from intlists.operators import postings as P
@@ -35,15 +35,18 @@ def split_streams(both: DataFrame) -> DataFrame:
     return rows.select("stream", "list_id", "block_no", "n", "base", "last", "vals")
 
 
-def zip_streams(rows: DataFrame) -> DataFrame:
-    """list_id, d, f of decoded block rows of both streams."""
-    a = rows.where("stream = 'docids'").select("list_id", "block_no", "base", F.col("vals").alias("gaps"))
-    b = rows.where("stream = 'freqs'").select("list_id", "block_no", F.col("vals").alias("fs"))
-    both = a.join(b, ["list_id", "block_no"]).select("list_id", "block_no", "base", F.posexplode(F.arrays_zip("gaps", "fs")).alias("pos", "x"))
-    from pyspark.sql import Window
-
+def zip_streams(rows: DataFrame, documents: bool = False) -> DataFrame:
+    """list_id, d, f of decoded block rows of both streams. One aggregation brings the two
+    rows of a block together, so whatever made the rows runs once. With `documents`,
+    the rows of docids hold documents already; else running sums make them."""
+    both = rows.groupBy("list_id", "block_no").agg(F.max("base").alias("base"), F.collect_list(F.struct("stream", "vals")).alias("x"))
+    of = lambda stream: F.filter("x", lambda y: y["stream"] == stream)[0]["vals"]
+    both = both.select("list_id", "block_no", "base", of("docids").alias("d"), of("freqs").alias("f"))
+    if documents:
+        return both.select("list_id", F.inline(F.arrays_zip("d", "f")))
+    both = both.select("list_id", "block_no", "base", F.posexplode(F.arrays_zip("d", "f")).alias("pos", "x"))
     w = Window.partitionBy("list_id", "block_no").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
-    return both.select("list_id", (F.col("base") + F.sum("x.gaps").over(w)).alias("d"), F.col("x.fs").alias("f"))
+    return both.select("list_id", (F.col("base") + F.sum("x.d").over(w)).alias("d"), F.col("x.f").alias("f"))
 
 
 def cut(postings: DataFrame, size: int = BLOCK) -> tuple[DataFrame, DataFrame]:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from intlists.operators.context import ALL  # noqa: F401  (one name for "no contexts")
@@ -97,11 +97,11 @@ def assemble(chosen: DataFrame, b: int, width: int, size: int = BLOCK, value_bit
 def books(rows: DataFrame, size: int = BLOCK, value_bits: int = 32) -> dict[tuple[str, int], Book]:
     """(stream, context) -> Book from codebook rows. At most 2^b rows a book come to the driver."""
     out: dict[tuple[str, int], Book] = {}
-    for r in rows.where("kind = 'target'").orderBy("stream", "context", "code").toLocalIterator():
-        book = out.setdefault((r.stream, r.context), Book(r.b, r.width, size, [], value_bits))
-        book.targets.append(tuple(r.target))
-    for r in rows.where("kind = 'escape' and code = 0").collect():
-        out.setdefault((r.stream, r.context), Book(r.b, r.width, size, [], value_bits))
+    found = rows.where("kind = 'target' or code = 0").select("stream", "context", "b", "width", "code", "target").toArrow().sort_by("code").to_pylist()
+    for r in found:
+        book = out.setdefault((r["stream"], r["context"]), Book(r["b"], r["width"], size, [], value_bits))
+        if r["target"]:
+            book.targets.append(tuple(r["target"]))
     return out
 
 
@@ -112,9 +112,5 @@ def to_frame(spark: SparkSession, made: dict[tuple[str, int], Book]) -> DataFram
 
 def prefix(rows: DataFrame, b: int, width: int, size: int = BLOCK, value_bits: int = 32) -> DataFrame:
     """Codebook rows of narrower codes, by filter and renumbering."""
-    first = F.min(F.when(F.col("kind") == "target", F.col("code")))
-    from pyspark.sql import Window
-
     ranked = rows.where("kind = 'target'").withColumn("rank", F.col("code") - F.min("code").over(Window.partitionBy("stream", "context")) + 1)
-    del first
     return assemble(ranked.select("stream", "context", "rank", "len", "target"), b, width, size, value_bits, ["stream", "context"])

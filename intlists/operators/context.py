@@ -19,7 +19,24 @@ def loglog(largest) -> np.ndarray:
 
 
 def log2(largest) -> np.ndarray:
-    return np.frompyfunc(lambda v: int(v).bit_length() - 1, 1, 1)(np.asarray(largest)).astype(np.int64)
+    return np.frexp(np.asarray(largest, np.float64))[1].astype(np.int64) - 1  # exact below 2^53
+
+
+def max_median(largest, median) -> np.ndarray:
+    """Eight classes of the largest value's bits times eight of the lower median's."""
+    one = lambda v: np.minimum((np.frexp(np.asarray(v, np.float64))[1]) // 4, 7)
+    return (one(largest) * 8 + one(median)).astype(np.int64)
+
+
+def of(kind: str, vals: np.ndarray) -> np.ndarray:
+    """The context of each row of a matrix of values."""
+    if kind == "loglog":
+        return loglog(vals.max(1))
+    if kind == "log2":
+        return log2(vals.max(1))
+    if kind == "max_median":
+        return max_median(vals.max(1), np.sort(vals, 1)[:, (vals.shape[1] - 1) // 2])
+    raise ValueError(kind)
 
 
 def with_context(blocks: DataFrame, kind: str = "loglog") -> DataFrame:

@@ -8,7 +8,7 @@ width - 1 fillers behind it, so that a copy of a fixed width is legal anywhere.
 from __future__ import annotations
 
 from collections import defaultdict
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -29,6 +29,8 @@ class Layout:
     #: Bytes as the published tables count them: words of starts (with the length in
     #: one byte of it) or of lengths, and symbols.
     nbytes: int
+    #: What the decode kernel derives from it once.
+    ready: object = field(default=None, repr=False, compare=False)
 
     def target(self, i: int) -> tuple[int, ...]:
         return tuple(self.symbols[self.starts[i] : self.starts[i] + self.lengths[i]].tolist())
@@ -36,6 +38,8 @@ class Layout:
 
 def _made(kind, book: Book, starts, symbols, nbytes) -> Layout:
     padded = np.concatenate([np.asarray(symbols, np.int64), np.zeros(max(book.width - 1, 0), np.int64)])
+    if book.value_bits <= 32:
+        padded = padded.astype(np.uint32)
     return Layout(kind, book.width, np.asarray(starts, np.int64), np.array([len(t) for t in book.targets], np.int64), padded, nbytes)
 
 

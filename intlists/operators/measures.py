@@ -19,20 +19,18 @@ ACCESS = 8
 
 def payload_sizes(index: I.Index) -> DataFrame:
     """stream, part (full, tail), blocks, ints, nbytes."""
-    out = None
-    for part, rows in (("full", index.full), ("tail", index.tails)):
-        rows = rows.groupBy("stream").agg(F.count("*").alias("blocks"), F.sum("n").alias("ints"), F.sum("nbytes").alias("nbytes")).withColumn("part", F.lit(part))
-        out = rows if out is None else out.unionByName(rows)
-    return out.select("stream", "part", "blocks", "ints", "nbytes")
+    part = F.when(F.col("selector") < 0, "tail").otherwise("full").alias("part")
+    rows = index.rows.groupBy("stream", part).agg(F.count("*").alias("blocks"), F.sum("n").alias("ints"), F.sum("nbytes").alias("nbytes"))
+    return rows.select("stream", "part", "blocks", "ints", "nbytes")
 
 
 def total_size(index: I.Index) -> DataFrame:
     """stream, part, nbytes with subtotals (nulls): payload, tails, block access, dictionary."""
-    spark = index.full.sparkSession
+    spark = index.rows.sparkSession
     sizes = payload_sizes(index)
-    access = sizes.groupBy("stream").agg((F.sum("blocks") * ACCESS).alias("nbytes")).withColumn("part", F.lit("access"))
+    parts = F.inline(F.array(F.struct(F.col("part"), F.col("nbytes")), F.struct(F.lit("access").alias("part"), (F.col("blocks") * ACCESS).alias("nbytes"))))
     books = [(s, "dictionary", I.dictionary_bytes(own, index.params.layout)) for s, own in index.books.items()]
-    rows = sizes.select("stream", "part", "nbytes").unionByName(access).unionByName(spark.createDataFrame(books, "stream string, part string, nbytes bigint"))
+    rows = sizes.select("stream", parts).unionByName(spark.createDataFrame(books, "stream string, part string, nbytes bigint"))
     return rows.rollup("stream", "part").agg(F.sum("nbytes").alias("nbytes"))
 
 
@@ -134,8 +132,9 @@ def collection(postings: DataFrame) -> DataFrame:
 
 def verify(index: I.Index, postings: DataFrame) -> DataFrame:
     """Rows that differ between an index and its source: none."""
-    a, b = I.restore(index).select("list_id", "d", "f"), postings.select("list_id", "d", "f")
-    return a.exceptAll(b).withColumn("side", F.lit("index")).unionByName(b.exceptAll(a).withColumn("side", F.lit("source")))
+    a, b = I.restore(index).select("list_id", "d", "f", F.lit(1).alias("n")), postings.select("list_id", "d", "f", F.lit(-1).alias("n"))
+    found = a.unionByName(b).groupBy("list_id", "d", "f").agg(F.sum("n").alias("n")).where("n <> 0")
+    return found.select("list_id", "d", "f", F.when(F.col("n") > 0, "index").otherwise("source").alias("side"), F.explode(F.sequence(F.lit(1), F.abs("n"))).alias("copy")).drop("copy")
 
 
 def parse_gain(greedy: DataFrame, optimal: DataFrame) -> DataFrame:

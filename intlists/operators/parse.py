@@ -95,8 +95,9 @@ def _edges(vals: np.ndarray, book: Book):
             yield n, ahead >= n, np.full(vals.shape, book.escapes + i)
 
 
-def greedy(vals: np.ndarray, book: Book) -> tuple[list[np.ndarray], np.ndarray]:
-    """Codes of each block and total units; the longest match from the left."""
+def greedy_places(vals: np.ndarray, book: Book) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Where codes begin (a mask), the code at each place, and units of each block; the
+    longest match from the left."""
     rows, size = vals.shape
     patch = escape_units(vals, book.b)
     if book.escapes:
@@ -117,11 +118,11 @@ def greedy(vals: np.ndarray, book: Book) -> tuple[list[np.ndarray], np.ndarray]:
             raise ValueError("a value has no code: the book is not closed and has no escapes")
         at[live] += step
         live = live[at[live] < size]
-    return [code[i, used[i]] for i in range(rows)], (cost * used).sum(1)
+    return used, code, (cost * used).sum(1)
 
 
-def optimal(vals: np.ndarray, book: Book) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
-    """Codes, units and prefix costs (blocks x size + 1) of a cheapest parse. Of equal
+def optimal_places(vals: np.ndarray, book: Book) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The same for a cheapest parse, and prefix costs (blocks x size + 1). Of equal
     parses into a place, the longest last code wins."""
     rows, size = vals.shape
     far = 1 << 40
@@ -147,23 +148,46 @@ def optimal(vals: np.ndarray, book: Book) -> tuple[list[np.ndarray], np.ndarray,
             via[i + 1][better] = (patch[i] - 1)[better]
     if (cost[size] >= far).any():
         raise ValueError("a value has no code: the book is not closed and has no escapes")
-    used = np.zeros((size + 1, rows), bool)
+    used, code = np.zeros((rows, size), bool), np.zeros((rows, size), np.int64)
     at, live = np.full(rows, size), np.arange(rows)
     while len(live):
-        used[at[live], live] = True
-        at[live] -= length[at[live], live]
+        came = at[live]
+        at[live] -= length[came, live]
+        used[live, at[live]] = True
+        code[live, at[live]] = via[came, live]
         live = live[at[live] > 0]
-    return [via[used[:, i], i] for i in range(rows)], cost[size], cost.T
+    return used, code, cost[size], cost.T
 
 
-def parse(vals: np.ndarray, book: Book, method: str) -> tuple[list[np.ndarray], np.ndarray]:
+def _by_row(used: np.ndarray, code: np.ndarray) -> list[np.ndarray]:
+    return np.split(code[used], np.cumsum(used.sum(1))[:-1]) if len(used) else []
+
+
+def greedy(vals: np.ndarray, book: Book) -> tuple[list[np.ndarray], np.ndarray]:
+    """Codes of each block and total units."""
+    used, code, units = greedy_places(vals, book)
+    return _by_row(used, code), units
+
+
+def optimal(vals: np.ndarray, book: Book) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+    """Codes, units and prefix costs."""
+    used, code, units, prefix = optimal_places(vals, book)
+    return _by_row(used, code), units, prefix
+
+
+def places(vals: np.ndarray, book: Book, method: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     if method == "greedy":
-        return greedy(vals, book)
+        return greedy_places(vals, book)
     if method == "optimal":
-        return optimal(vals, book)[:2]
+        return optimal_places(vals, book)[:3]
     raise ValueError(method)
 
 
+def parse(vals: np.ndarray, book: Book, method: str) -> tuple[list[np.ndarray], np.ndarray]:
+    used, code, units = places(vals, book, method)
+    return _by_row(used, code), units
+
+
 def plural_parse(text: tuple[int, ...], strings: list[tuple[int, ...]]) -> list[int]:
     """Greedy parse over a plain list of strings, without exceptions (worked examples)."""
     index = {t: i for i, t in enumerate(strings)}

@@ -21,8 +21,10 @@ from intlists.operators import postings as P
 from intlists.operators import query as R
 from intlists.operators import reorder
 from intlists.operators import sampling, select
+from intlists.plans import indexes
 from intlists.plans import tables as T
 from intlists.plans.tables import text
+from intlists.sources.store import written
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -242,6 +244,7 @@ _ROUND = {
     "b8": ("Q", {"b": 8}), "b12": ("Q", {"b": 12}), "b16": ("Q", {"b": 16}),
     "w4": ("E", {"width": 4}), "w8": ("E", {"width": 8}), "w16": ("E", {"width": 16}),
     "B32": ("E", {"size": 32}), "B64": ("S", {"size": 64}), "B128": ("Q", {"size": 128}),
+    "log2": ("Q", {"mode": "by_context", "context": "log2", "method": "optimal"}), "max_median": ("S", {"mode": "by_context", "context": "max_median", "b": 16, "narrow": True, "method": "optimal"}),
     "sampled": ("Q", {"period": 64}), "rectangular": ("Q", {"layout": "rectangular"}), "packed": ("S", {"layout": "packed"}),
     "overlapped": ("Q", {"layout": "overlapped"}), "shared": ("Q", {"layout": "shared", "mode": "by_context"}), "copy_variable": ("Q", {"copy": "variable"}), "copy_constant": ("S", {"copy": "constant"}),
 }
@@ -262,24 +265,14 @@ def relational(s, d):
     index = I.build(T.quantities(s, d), I.Params())
     book = K.to_frame(s, {(st, 0): own[0] for st, own in index.books.items()})
     full = D.decode_relational(D.units_frame(index.full, index.books), book)
-    return B.zip_streams(full.unionByName(registry.decode(index.tails, "interp").select(full.columns)))
+    return B.zip_streams(full.unionByName(registry.decode(index.tails, "interp").select(full.columns)))  # running sums by a window, without Python
 
 
 add("decode_relational", relational, T.LISTS_SQL["Q"])
 add("index_verify", lambda s, d: M.verify(I.build(T.priorities(s, d), I.Params()), T.priorities(s, d)).agg(F.count("*").alias("differing")), "select 0::bigint differing")
-add("index_read_list", lambda s, d: I.read_list(I.build(T.suppliers(s, d), I.Params()), [7, 42]), f"select * from ({T.LISTS_SQL['S']}) where list_id in (7, 42)")
-add("index_read_block", lambda s, d: I.read_list(I.build(T.suppliers(s, d), I.Params()), [7], 3000, 9000), f"select * from ({T.LISTS_SQL['S']}) where list_id = 7 and d between 3000 and 9000")
-add("index_write_read", lambda s, d: _stored(s, d), T.LISTS_SQL["O"])
-
-
-def _stored(s, d):
-    import uuid
-
-    from intlists.sources.store import scratch
-
-    path = f"{scratch(s)}/index-{uuid.uuid4().hex}"
-    I.write(I.build(T.priorities(s, d), I.Params()), path)
-    return I.restore(I.read(s, path))
+add("index_read_list", lambda s, d: I.read_list(indexes.of_lists(s, d, "S"), [7, 42]), f"select * from ({T.LISTS_SQL['S']}) where list_id in (7, 42)")
+add("index_read_block", lambda s, d: I.read_list(indexes.of_lists(s, d, "S"), [7], 3000, 9000), f"select * from ({T.LISTS_SQL['S']}) where list_id = 7 and d between 3000 and 9000")
+add("index_write_read", lambda s, d: I.restore(indexes.of_lists(s, d, "O")), T.LISTS_SQL["O"])
 
 
 # --- baselines
@@ -327,14 +320,14 @@ def parquet_sizes(s, d):
     encodings (dictionary, run length, delta) and general compressors."""
     import uuid
 
-    from intlists.sources.store import scratch, written
+    from intlists.sources.store import scratch
 
     rows = written(B.to_streams(T.quantities(s, d)))
     out = None
     for codec in ("uncompressed", "snappy", "zstd", "gzip"):
         for version in ("v1", "v2"):
             path = f"{scratch(s)}/native-{uuid.uuid4().hex}"
-            w = rows.repartition(1, "stream").sortWithinPartitions("stream", "list_id", "pos").select("stream", "v").write.partitionBy("stream").option("compression", codec)
+            w = rows.repartitionByRange("stream", "list_id", "pos").sortWithinPartitions("stream", "list_id", "pos").select("stream", "v").write.partitionBy("stream").option("compression", codec)
             w.option("parquet.writer.version", version).parquet(path)
             got = s.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path).groupBy("stream").agg(F.sum("length").alias("nbytes"))
             got = got.withColumns({"compression": F.lit(codec), "pages": F.lit(version)})
@@ -347,23 +340,34 @@ add("size_parquet_native", parquet_sizes)
 
 def baseline_round_trip(name, s, d):
     rows = B.split_streams(B.cut_both(lists("Q")(s, d)))
-    return B.zip_streams(registry.decode(registry.encode(rows, name), name))
+    return B.zip_streams(registry.decode(registry.encode(rows, name), name, documents=True), documents=True)
 
 
 for _k in registry.CODECS:
     add(f"roundtrip_{_k}", partial(baseline_round_trip, _k), T.LISTS_SQL["Q"])
 
 
+def cut_once(postings, size=256):
+    """Full blocks and tails, of blocks that are written once."""
+    rows = B.split_streams(written(B.cut_both(postings, size)))
+    return rows.where(F.col("n") == size), rows.where(F.col("n") < size)
+
+
 def ans_round_trip(s, d):
-    full, tails = B.cut(T.suppliers(s, d))
+    full, tails = cut_once(T.suppliers(s, d))
     models = registry.entropy_models(full)
-    back = registry.entropy_decode(registry.entropy_encode(full, models), models, 256)
-    return B.zip_streams(back.unionByName(registry.decode(registry.encode(tails, "interp"), "interp")))
+    back = registry.entropy_decode(registry.entropy_encode(full, models), models, 256, documents=True)
+    return B.zip_streams(back.unionByName(registry.decode(registry.encode(tails, "interp"), "interp", documents=True)), documents=True)
 
 
 def ans_sizes(s, d):
-    full, _ = B.cut(T.suppliers(s, d))
-    return registry.entropy_encode(full, registry.entropy_models(full)).groupBy("stream").agg(F.sum("n").alias("ints"), F.sum("nbytes").alias("nbytes"))
+    """Full blocks under the models, tails as everywhere, and the models apart."""
+    full, tails = cut_once(T.suppliers(s, d))
+    models = registry.entropy_models(full)
+    rows = registry.entropy_encode(full, models).unionByName(registry.encode(tails, "interp"))
+    paid = {st: registry.model_bytes({k: f for k, f in models.items() if k[0] == st}) for st in ("docids", "freqs")}
+    own = F.when(F.col("stream") == "docids", paid["docids"]).otherwise(paid["freqs"]).cast("bigint")
+    return rows.groupBy("stream").agg(F.sum("n").alias("ints"), F.sum("nbytes").alias("nbytes")).withColumn("models", own)
 
 
 add("roundtrip_ans_ctx", ans_round_trip, T.LISTS_SQL["S"])
@@ -388,17 +392,15 @@ def memoryless_books(full):
 
 def memoryless_index(s, d):
     """Blocks parsed with a memoryless source's dictionary, b bits a code, escapes for the rest."""
-    full, tails = B.cut(T.priorities(s, d))
-    books = memoryless_books(full)
-    back = D.decode(E.encode(full, books), books)
-    return B.zip_streams(back.unionByName(registry.decode(registry.encode(tails, "interp"), "interp")))
+    rows = B.split_streams(written(B.cut_both(T.priorities(s, d))))
+    books = memoryless_books(rows.where("n = 256"))
+    return B.zip_streams(D.decode(E.encode(rows, books), books, documents=True), documents=True)
 
 
 def memoryless_sizes(s, d):
-    p = I.Params(layout="rectangular")
-    full, tails = B.cut(T.priorities(s, d))
-    books = memoryless_books(full)
-    return M.total_size(I.Index(p, books, E.encode(full, books), registry.encode(tails, p.tail)))
+    rows = B.split_streams(written(B.cut_both(T.priorities(s, d))))
+    books = memoryless_books(rows.where("n = 256"))
+    return M.total_size(I.Index(I.Params(layout="rectangular"), books, E.encode(rows, books)))
 
 
 add("size_memoryless_dict", memoryless_sizes)
@@ -421,23 +423,31 @@ add("bits_per_int", lambda s, d: M.bits_per_int(I.build(T.quantities(s, d), I.Pa
 _T = T.TERMS_SQL["T"]
 
 
+def text_index(s, d):
+    """Builds and stores the index of `documents`, and says what it holds."""
+    x = indexes.of_text(s, d)
+    return I.table(x, "lists").agg(F.count("*").alias("lists"), F.sum("df").alias("postings"), F.sum("blocks").alias("blocks"))
+
+
+add("index_text", text_index, f"select count(*) lists, sum(df)::bigint postings, sum((df + 63) // 64)::bigint blocks from (select term, count(*) df from ({_T}) group by term)")
+
+
 def on_text(f):
-    return lambda s, d: f(T.documents(s, d))
+    return lambda s, d: f(indexes.of_text(s, d))
 
 
-add("q_lookup", on_text(lambda p: R.lookup(p, ["the", "la", "license"])), f"select * from ({_T}) where term in ('the', 'la', 'license')")
-add("q_and", on_text(lambda p: R.all_of(p, ["the", "of", "license"])), f"select d from ({_T}) where term in ('the', 'of', 'license') group by d having count(*) = 3")
-add("q_or", on_text(lambda p: R.any_of(p, ["license", "apache"])), f"select distinct d from ({_T}) where term in ('license', 'apache')")
-add("q_without", on_text(lambda p: R.without(p, ["license"], ["apache"])), f"with p as ({_T}) select distinct d from p where term = 'license' and d not in (select d from p where term = 'apache')")
-add("q_next_geq", on_text(lambda p: R.next_geq(p, "license", 400)), f"select * from ({_T}) where term = 'license' and d >= 400 order by d limit 1")
+add("q_lookup", on_text(lambda x: R.lookup(x, ["the", "la", "license"])), f"select * from ({_T}) where term in ('the', 'la', 'license')")
+add("q_and", on_text(lambda x: R.all_of(x, ["the", "of", "license"])), f"select d from ({_T}) where term in ('the', 'of', 'license') group by d having count(*) = 3")
+add("q_or", on_text(lambda x: R.any_of(x, ["license", "apache"])), f"select distinct d from ({_T}) where term in ('license', 'apache')")
+add("q_without", on_text(lambda x: R.without(x, ["license"], ["apache"])), f"with p as ({_T}) select distinct d from p where term = 'license' and d not in (select d from p where term = 'apache')")
+add("q_next_geq", on_text(lambda x: R.next_geq(x, "license", 400)), f"select * from ({_T}) where term = 'license' and d >= 400 order by d limit 1")
 add("q_vocab", on_text(R.vocabulary), f"select term, count(*) df, sum(f)::bigint cf, max(f) max_f from ({_T}) group by term")
-add("q_block_ranges", on_text(lambda p: R.block_ranges(p, 64)),
+add("q_block_ranges", on_text(R.block_ranges),
     f"with p as (select *, (row_number() over (partition by term order by d) - 1) // 64 block_no from ({_T})) select term, block_no, min(d) lo, max(d) hi, max(f) max_f from p group by 1, 2")
 
 
 def ranked(prune, s, d):
-    n = T.table(s, d, "documents").count()
-    return R.top_k(T.documents(s, d), ["the", "license", "gnu", "la"], 10, n, prune)
+    return R.top_k(indexes.of_text(s, d), ["the", "license", "gnu", "la"], 10, prune)
 
 
 _topk = f"""with p as ({_T}), q as (select * from p where term in ('the', 'license', 'gnu', 'la')),
@@ -445,7 +455,7 @@ w as (select term, floor(round(1000 * log2((select count(*) from documents)::dou
 select d, sum(f * w)::bigint score from q join w on w.term = q.term group by d order by score desc, d limit 10"""
 add("q_top_k", partial(ranked, False), _topk)
 add("q_top_k_pruned", partial(ranked, True), _topk)
-add("q_bm25", lambda s, d: R.bm25(T.documents(s, d), ["license", "gnu", "la"], 10, T.table(s, d, "documents").count()),
+add("q_bm25", on_text(lambda x: R.bm25(x, ["license", "gnu", "la"], 10, indexes.lengths(x))),
     f"""with p as ({_T}), l as (select d, sum(f) length from p group by d), m as (select avg(length) mean from l), c as (select count(*) n from documents),
 i as (select term, ln(1 + (any_value(c.n) - count(*) + 0.5) / (count(*) + 0.5)) idf from p, c where term in ('license', 'gnu', 'la') group by term)
 select p.d, round(sum(idf * f * 2.2 / (f + 1.2 * (0.25 + 0.75 * length / mean))), 6) score from p join i on i.term = p.term join l on l.d = p.d, m group by p.d order by score desc, p.d limit 10""")
