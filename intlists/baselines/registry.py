@@ -185,10 +185,19 @@ def entropy_decode(encoded: DataFrame, models: dict, size: int, documents: bool
     return encoded.select(*_KEY, "payload").mapInArrow(run, _BLOCK)
 
 
-def clusters(postings: DataFrame, number: int = 8) -> DataFrame:
-    """list_id, cluster: lists whose smallest hashed documents agree come together
-    (hash classes of the document set's minimum, `number` of them)."""
-    return postings.groupBy("list_id").agg(F.min(F.xxhash64("d")).alias("h")).select("list_id", F.pmod("h", F.lit(number)).alias("cluster"))
+#: Minima by which lists find their likes.
+HASHES = 8
+
+
+def clusters(postings: DataFrame, hashes: int = HASHES) -> DataFrame:
+    """list_id, cluster. Each list has `hashes` minima of hashed documents; two lists share
+    one as often as their documents agree. A list joins the cluster of that minimum of its
+    own which most lists share (then of the lowest function and value)."""
+    mins = postings.groupBy("list_id").agg(*[F.min(F.xxhash64("d", F.lit(i))).alias(f"h{i}") for i in range(hashes)])
+    own = mins.select("list_id", F.inline(F.array(*[F.struct(F.lit(i).alias("i"), F.col(f"h{i}").alias("h")) for i in range(hashes)])))
+    shared = own.groupBy("i", "h").agg(F.count("*").alias("lists"))
+    best = own.join(shared, ["i", "h"]).groupBy("list_id").agg(F.max_by(F.struct("i", "h"), F.struct("lists", -F.col("i"), -F.col("h"))).alias("x"))
+    return best.select("list_id", F.xxhash64("x.i", "x.h").alias("cluster"))
 
 
 def references(postings: DataFrame, own: DataFrame) -> DataFrame:
@@ -196,29 +205,34 @@ def references(postings: DataFrame, own: DataFrame) -> DataFrame:
     return postings.join(own, "list_id").groupBy("cluster", "d").agg(F.count("*").alias("c")).where("c > 1").select("cluster", "d")
 
 
-def reference_sizes(postings: DataFrame, size: int, number: int = 8) -> DataFrame:
+def reference_sizes(postings: DataFrame, size: int, own: DataFrame) -> DataFrame:
     """cluster, nbytes: what a decoder needs beside the lists' payloads, each cluster's
     whole reference once, as partitioned Elias-Fano in blocks of `size` documents."""
     from intlists.operators import blocks as B
 
-    rows = references(postings, clusters(postings, number)).select(F.col("cluster").alias("list_id"), "d", F.lit(1).cast("bigint").alias("f"))
+    rows = references(postings, own).select(F.col("cluster").alias("list_id"), "d", F.lit(1).cast("bigint").alias("f"))
     coded = encode(B.split_streams(B.cut_both(rows, size)).where("stream = 'docids'"), "pef")
     return coded.groupBy(F.col("list_id").alias("cluster")).agg(F.sum("nbytes").alias("nbytes"))
 
 
-def clustered(postings: DataFrame, size: int, number: int = 8) -> DataFrame:
+#: Ranges that documents are divided into to bring blocks and references together.
+RANGES = 4096
+
+
+def clustered(postings: DataFrame, size: int, own: DataFrame) -> DataFrame:
     """Clustered Elias-Fano of the documents of blocks of `size` postings: list_id,
-    block_no, n, base, nbytes, payload, reference. A block's reference are the
-    documents of its range that at least two lists of its cluster hold; ranges
-    bound what comes together. nbytes are the payload's; references are charged
-    once a cluster, by `reference_sizes`."""
+    block_no, n, base, nbytes, payload, reference. own: list_id, cluster. A block's
+    reference are the documents of its range that at least two lists of its cluster
+    hold; blocks meet them by cluster and range of documents. nbytes are the payload's;
+    references are charged once a cluster, by `reference_sizes`."""
     from intlists.operators import blocks as B
 
     both = B.cut_both(postings, size).select("list_id", "block_no", "n", "base", "last", "gaps")
-    own = clusters(postings, number)
-    shared = references(postings, own)
+    width = max(1, -(-(postings.agg(F.max("d")).first()[0] or 1) // RANGES))
+    shared = references(postings, own).withColumn("part", F.floor(F.col("d") / width))
     rows = both.join(own, "list_id")
-    ref = rows.select("list_id", "block_no", "cluster", "base", "last").join(shared, "cluster").where("d > base and d <= last")
+    ref = rows.select("list_id", "block_no", "cluster", "base", "last", F.explode(F.sequence(F.floor((F.col("base") + 1) / width), F.floor(F.col("last") / width))).alias("part"))
+    ref = ref.join(shared, ["cluster", "part"]).where("d > base and d <= last")
     ref = ref.groupBy("list_id", "block_no").agg(F.array_sort(F.collect_list(F.col("d") - F.col("base"))).alias("reference"))
     rows = rows.join(ref, ["list_id", "block_no"], "left").select("list_id", "block_no", "n", "base", "gaps", F.coalesce("reference", F.array().cast("array<bigint>")).alias("reference"))
 

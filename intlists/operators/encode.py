@@ -54,20 +54,25 @@ def unpack(raw: bytes, b: int, n: int) -> np.ndarray:
     return bits @ (1 << np.arange(b - 1, -1, -1))
 
 
+def candidates(vals: np.ndarray, books: dict[int, Book], mode: str, context: str) -> dict[int, np.ndarray]:
+    """selector -> which blocks are parsed with its book."""
+    n = len(vals)
+    if mode == "single":
+        return {s: np.ones(n, bool) for s in books}
+    own = X.of(context, vals) if n else np.zeros(0, int)
+    allowed = {s: (own == s % NARROW) | (mode == "exhaustive") for s in books}
+    lost = ~np.any(list(allowed.values()), axis=0)
+    if lost.any():  # a context without a book of its own may use any
+        allowed = {s: m | lost for s, m in allowed.items()}
+    return allowed
+
+
 def choose(vals: np.ndarray, books: dict[int, Book], mode: str, method: str, context: str = "loglog") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Selector of each block, where its codes begin, and the codes there.
 
     single: the only book; by_context: the books (one or two widths) of the block's
     context; exhaustive: all. The fewest bits win, then the lowest selector."""
-    n = len(vals)
-    if mode == "single":
-        allowed = {s: np.ones(n, bool) for s in books}
-    else:
-        own = X.of(context, vals) if n else np.zeros(0, int)
-        allowed = {s: (own == s % NARROW) | (mode == "exhaustive") for s in books}
-        lost = ~np.any(list(allowed.values()), axis=0)
-        if lost.any():  # a context without a book of its own may use any
-            allowed = {s: m | lost for s, m in allowed.items()}
+    n, allowed = len(vals), candidates(vals, books, mode, context)
     best, pick = np.full(n, np.iinfo(np.int64).max), np.full(n, -1)
     used, code = np.zeros(vals.shape, bool), np.zeros(vals.shape, np.int64)
     for s in sorted(books):
@@ -163,6 +168,24 @@ def encode(blocks: DataFrame, books: dict[str, dict[int, Book]], mode: str = "si
     return blocks.select(*columns).mapInArrow(run, ENCODED)
 
 
+def count_parses(full: DataFrame, books: dict[str, dict[int, Book]], mode: str, context: str = "loglog") -> DataFrame:
+    """stream, list_id, block_no, parses: how many books encoding tries on each block."""
+    shipped = full.sparkSession.sparkContext.broadcast(books)
+
+    def run(batches):
+        for batch in batches:
+            streams = registry.is_docids(batch.column(0))
+            parses = np.zeros(batch.num_rows, np.int64)
+            for stream, own in shipped.value.items():
+                at = np.flatnonzero(streams == (stream == "docids"))
+                if len(at):
+                    vals = matrix(batch.column(3), next(iter(own.values())).size)[at]
+                    parses[at] = sum(m.astype(np.int64) for m in candidates(vals, own, mode, context).values())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(parses)], names=["stream", "list_id", "block_no", "parses"])
+
+    return full.select("stream", "list_id", "block_no", "vals").mapInArrow(run, "stream string, list_id bigint, block_no bigint, parses bigint")
+
+
 def matrix(column: pa.Array, size: int) -> np.ndarray:
     flat = column.flatten()
     return np.asarray(flat, dtype=np.int64).reshape(-1, size)

@@ -11,7 +11,6 @@ from pyspark.sql import functions as F
 
 from intlists.operators import decode as D
 from intlists.operators import index as I
-from intlists.operators import layout as L
 
 #: Bytes that find a block: its offset and first document.
 ACCESS = 8
@@ -65,7 +64,8 @@ def kernel_seconds(index: I.Index, kind: str = "packed", copy: str = "flat") ->
     those of one core, summed over the Arrow batches of all tasks. Counters stand in for
     hardware ones, which PySpark can't read: symbols copied and used, codes, patches."""
     names = ("ns", "ints", "codes", "patches", "copied", "used", "runs")
-    made = {(st, s): (book, L.per_context({s: book}, kind)[s]) for st, own in index.books.items() for s, book in own.items()}
+    lay = D.layouts(index.books, kind)
+    made = {(st, s): (book, lay[st][s]) for st, own in index.books.items() for s, book in own.items()}
     shipped = index.full.sparkSession.sparkContext.broadcast(made)
 
     def run(batches):

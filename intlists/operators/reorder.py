@@ -1,57 +1,112 @@
-"""Orders of documents: by id, by source, by url, and by recursive bisection.
-
-Dense numbers come from bucket counts and windows inside buckets, never from
-one window over everything.
-"""
+"""Orders of documents: by id, by source, by url, and by recursive bisection."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-
-def dense(rows: DataFrame, bucket: list[str], order: list[str]) -> DataFrame:
-    """Adds ord from 1 in order of `bucket` columns, then `order`. Bucket values must
-    be few enough that their counts fit one task, and rows of one fit a window."""
-    w = Window.orderBy(*bucket).rowsBetween(Window.unboundedPreceding, -1)
-    heads = rows.groupBy(*bucket).agg(F.count("*").alias("m")).withColumn("skip", F.coalesce(F.sum("m").over(w), F.lit(0))).drop("m")
-    own = F.row_number().over(Window.partitionBy(*bucket).orderBy(*order))
-    return rows.withColumn("rn", own).join(heads, bucket).withColumn("ord", F.col("skip") + F.col("rn")).drop("skip", "rn")
+from intlists.operators.ordering import in_groups, running
+from intlists.sources.store import drop, written
 
 
 def by_source(docs: DataFrame) -> DataFrame:
     """doc_id, ord: language, source, id."""
-    return dense(docs.select("doc_id", "lang", "source"), ["lang", "source"], ["doc_id"]).select("doc_id", "ord")
+    return running(docs.select("doc_id", "lang", "source"), ["lang", "source", "doc_id"]).select("doc_id", "ord")
 
 
 def by_url(pages: DataFrame) -> DataFrame:
     """page_id, ord: host, path, id."""
     host = F.regexp_extract("url", r"://([^/?#]*)", 1)
     rows = pages.select("page_id", host.alias("host"), F.regexp_extract("url", r"://[^/?#]*(.*)$", 1).alias("path"))
-    return dense(rows, ["host"], ["path", "page_id"]).select("page_id", "ord")
-
-
-def bisect(postings: DataFrame, depth: int = 3, iterations: int = 2, materialise=None) -> DataFrame:
-    """d, ord: documents are halved `depth` times; in each part, `iterations` times,
-    documents swap sides in pairs when that lowers the logarithmic cost of the
-    terms' degrees on both sides. One aggregation a step; pass `materialise` (a
-    function that writes and rereads a frame) to cut lineage on a cluster."""
-    cut = materialise or (lambda df: df.checkpoint())
-    docs = postings.select("d").distinct().withColumn("part", F.lit(0).cast("bigint"))
-    for _ in range(depth):
-        half = Window.partitionBy("part").orderBy("d")
-        docs = docs.withColumn("side", (F.row_number().over(half) * 2 > F.count("*").over(Window.partitionBy("part"))).cast("int"))
-        docs = cut(docs)
+    return running(rows, ["host", "path", "page_id"]).select("page_id", "ord")
+
+
+#: Documents of a part that one task bisects to the end, and of a part that stays as it is.
+LOCAL, LEAF = 4096, 16
+
+
+def _gains(l, r, side, log2=F.log2):
+    """How much cheaper a term gets when a document changes sides; a degree a costs a * log2(1 + a) less by being together."""
+    cost = lambda a: a * log2(1.0 + a)
+    to_right = cost(l - 1) + cost(r + 1)
+    to_left = cost(l + 1) + cost(r - 1)
+    if log2 is F.log2:
+        return F.when(side == 0, to_right).otherwise(to_left) - cost(l) - cost(r)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        return np.where(side == 0, to_right, to_left) - cost(l) - cost(r)
+
+
+def halve(doc: np.ndarray, term: np.ndarray, n: int, leaf: int, iterations: int) -> np.ndarray:
+    """Parts of n documents, in order, after bisecting until none has more than `leaf`.
+    doc and term: postings in numbers below n and below the number of terms."""
+    part = np.zeros(n, np.int64)
+    places = np.arange(n)
+    while np.bincount(part).max(initial=0) > leaf:
+        order = np.lexsort((places, part))
+        size = np.bincount(part)
+        first = np.cumsum(size) - size
+        rank = np.empty(n, np.int64)
+        rank[order] = np.arange(n) - first[part[order]]
+        side = (2 * (rank + 1) > size[part]).astype(np.int64)
+        _, key = np.unique(np.stack([part[doc], term]), axis=1, return_inverse=True)
+        key = key.ravel()
+        for _ in range(iterations):
+            right = np.bincount(key, side[doc])
+            left = np.bincount(key, 1 - side[doc])
+            gain = np.round(np.bincount(doc, _gains(left[key], right[key], side[doc], np.log2), n), 6)
+            group = part * 2 + side
+            order = np.lexsort((places, -gain, group))
+            count = np.bincount(group, minlength=2 * len(size))
+            start = np.cumsum(count) - count
+            at = np.arange(n) - start[group[order]]
+            other = group[order] ^ 1
+            there = at < count[other]
+            partner = order[np.where(there, start[other] + at, 0)]
+            swap = there & (gain[order] + gain[partner] > 0)
+            side[order[swap]] ^= 1
+        part = part * 2 + side
+        _, part = np.unique(part, return_inverse=True)
+    return part
+
+
+def bisect(postings: DataFrame, iterations: int = 2, local: int = LOCAL, leaf: int = LEAF) -> DataFrame:
+    """d, ord. Documents are halved until parts hold at most `leaf`; in each part,
+    `iterations` times, documents swap sides in pairs when that lowers the logarithmic
+    cost of the terms' degrees on both sides. Parts of more than `local` documents
+    are halved by joins and aggregates with ranks over ranges; smaller ones each go
+    to one task with their postings and are bisected there to the end."""
+    docs = written(postings.select("d").distinct().withColumn("part", F.lit(0).cast("bigint")))
+    n, largest = docs.count(), None
+    largest = n
+    while largest > local:
+        ranked = in_groups(docs, ["part"], ["d"])
+        docs = written(ranked.select("d", "part", (F.col("rank") * 2 > F.col("size")).cast("int").alias("side")))
         for _ in range(iterations):
             rows = postings.select("term", "d").join(docs, "d")
             degree = rows.groupBy("part", "term").agg(F.sum(1 - F.col("side")).alias("l"), F.sum("side").alias("r"))
-            cost = lambda a: a * F.log2(F.lit(1.0) + a)  # noqa: E731  what a term of degree a costs less by being together
-            move = F.when(F.col("side") == 0, cost(F.col("l") - 1) + cost(F.col("r") + 1)).otherwise(cost(F.col("l") + 1) + cost(F.col("r") - 1)) - cost(F.col("l")) - cost(F.col("r"))
-            gain = rows.join(degree, ["part", "term"]).groupBy("d", "part", "side").agg(F.round(F.sum(move), 6).alias("gain"))
-            rank = F.row_number().over(Window.partitionBy("part", "side").orderBy(F.desc("gain"), "d"))
-            gain = gain.withColumn("rank", rank)
-            other = gain.select("part", (1 - F.col("side")).alias("side"), "rank", F.col("gain").alias("theirs"))
-            swap = gain.join(other, ["part", "side", "rank"], "left").select("d", F.coalesce(F.col("gain") + F.col("theirs") > 0, F.lit(False)).alias("swap"))
-            docs = cut(docs.join(swap, "d").select("d", "part", F.when(F.col("swap"), 1 - F.col("side")).otherwise(F.col("side")).alias("side")))
+            move = _gains(F.col("l"), F.col("r"), F.col("side"))
+            gain = rows.join(degree, ["part", "term"]).groupBy("d", "part", "side").agg((-F.round(F.sum(move), 6)).alias("loss"))
+            gain = written(in_groups(gain, ["part", "side"], ["loss", "d"]).drop("size"))
+            other = gain.select("part", (1 - F.col("side")).alias("side"), "rank", F.col("loss").alias("theirs"))
+            swap = F.coalesce(F.col("loss") + F.col("theirs") < 0, F.lit(False))
+            before, docs = docs, written(
+                gain.join(other, ["part", "side", "rank"], "left").select("d", "part", F.when(swap, 1 - F.col("side")).otherwise(F.col("side")).alias("side"))
+            )
+            drop(before, gain)
         docs = docs.select("d", (F.col("part") * 2 + F.col("side")).alias("part"))
-    return dense(docs, ["part"], ["d"]).select("d", "ord")
+        largest = -(-largest // 2)
+
+    def rest(table: pa.Table) -> pa.Table:
+        ids, doc = np.unique(table.column("d").to_numpy(), return_inverse=True)
+        term = np.unique(table.column("t").to_numpy(), return_inverse=True)[1]
+        part = halve(doc, term, len(ids), leaf, iterations)
+        place = np.empty(len(ids), np.int64)
+        place[np.lexsort((np.arange(len(ids)), part))] = np.arange(len(ids))
+        return pa.table({"d": ids, "part": np.full(len(ids), table.column("part")[0].as_py()), "place": place})
+
+    rows = postings.select("d", F.xxhash64("term").alias("t")).join(docs, "d")
+    placed = written(rows.groupBy("part").applyInArrow(rest, "d bigint, part bigint, place bigint"))
+    heads = running(placed.groupBy("part").agg(F.count("*").alias("m")), ["part"], F.col("m"), "through")
+    return placed.join(heads, "part").select("d", (F.col("through") - F.col("m") + F.col("place") + 1).alias("ord"))

@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from intlists.functions import columns as C
+from intlists.operators.ordering import running
 
 
 def lengths(width: int) -> list[int]:
@@ -29,11 +30,15 @@ def _tiles(blocks: DataFrame, width: int, period, by: list[str]) -> DataFrame:
 
 
 def sparse_blocks(blocks: DataFrame, period: int, size: int) -> DataFrame:
-    """For periods beyond a block: the blocks that hold a sample point, one each, by
-    an engine-neutral hash of their place, so that lists shorter than a period are sampled too."""
+    """For periods beyond a block: the blocks that hold a sample point. Points lie at
+    uniform intervals on the concatenated full blocks of a stream, lists in order of
+    their ids, so lists shorter than a period are sampled too. A list's first block
+    stands where the counts of the lists before it sum up to."""
     if period <= size:
         return blocks
-    return blocks.where(F.pmod(F.pmod("list_id", F.lit(1_000_003)) * 7_919 + F.col("block_no"), F.lit(period // size)) == 0)
+    lists = blocks.groupBy("list_id").agg((F.max("block_no") + 1).alias("m"))
+    heads = running(lists, ["list_id"], F.col("m"), "through").select("list_id", (F.col("through") - F.col("m")).alias("skip"))
+    return blocks.join(heads, "list_id").where(F.pmod(F.col("skip") + F.col("block_no"), F.lit(period // size)) == 0).drop("skip")
 
 
 def count_targets(blocks: DataFrame, width: int, period="exhaustive", by: list[str] | None = None, size: int = 256) -> DataFrame:

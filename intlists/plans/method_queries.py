@@ -7,7 +7,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from intlists.baselines import registry
+from intlists.baselines import registry, words
 from intlists.functions import columns as C
 from intlists.operators import blocks as B
 from intlists.operators import codebook as K
@@ -22,6 +22,7 @@ from intlists.operators import query as R
 from intlists.operators import reorder
 from intlists.operators import sampling, select
 from intlists.plans import indexes
+from intlists.plans import parse_sql as Q
 from intlists.plans import tables as T
 from intlists.plans.tables import text
 from intlists.sources.store import written
@@ -184,6 +185,8 @@ def layout_bytes(s, d):
 
 
 add("layout_bytes", layout_bytes)
+add("layout_bytes_plain", lambda s, d: layout_bytes(s, d).where("layout <> 'overlapped'"), f"""with recursive {Q.parse("Q")}, {Q.packed_bytes(8)}
+select stream, 'packed' as layout, dictionary nbytes from book union all select stream, 'rectangular', {4 * 256 * 17}::bigint from book""")
 
 # --- contexts
 
@@ -225,8 +228,8 @@ select stream, list_id, block_no, costs[257] units from dp join fb on fb.k = dp.
 for _method in ("greedy", "optimal"):  # both streams
     add(f"parse_{_method}_both", partial(parsed, "O", _method), ORACLE_SQL[f"parse_{_method}"].replace(" and stream = 'docids'", ""))
 add("parse_gain", lambda s, d: M.parse_gain(parsed("Q", "greedy", s, d), parsed("Q", "optimal", s, d)))
-add("parse_no_runs", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, runs=[])))
-add("parse_one_escape", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, escapes=2)))
+add("parse_no_runs", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, runs=[])), f"with recursive {Q.parse('O', runs=False)} select * from un")
+add("parse_one_escape", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, escapes=1)), f"with recursive {Q.parse('O')} select * from un")
 add("parse_escape_only", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, [], runs=[])),
     f"with {T.blocks_sql('O', 256)} select stream, list_id, block_no, list_sum(list_transform(vals, lambda v: 1 + greatest(1, ceil(length(bin(v - 1)) / 8.0)::bigint)))::bigint units from b where n = 256")
 
@@ -258,6 +261,8 @@ def text_round_trip(s, d):
     return got.join(p.select("list_id", "term").distinct(), "list_id").select("term", "d", "f")
 
 
+add("roundtrip_tdict_64bit", lambda s, d: round_trip("W", I.Params(b=16, size=64, value_bits=64), s, d), T.LISTS_SQL["W"])
+add("postings_news", T.news, T.TERMS_SQL["news"])
 add("roundtrip_tdict_text", text_round_trip, T.TERMS_SQL["T"])
 
 
@@ -313,6 +318,16 @@ ORACLE_SQL["size_varint_g8"] = f"""with {T.blocks_sql("Q", 256)}, r as (select s
  lambda a, x: case when a % 16 + x <= 8 then a + x else (a // 16 + 1) * 16 + x end) x from b) select stream, list_id, sum(9 * (x // 16))::bigint nbytes from r group by 1, 2"""
 for _k in ("word32", "word32_mixed", "word64", "simdsel", "interp", "pef", "pef_uniform", "varbyte_deflate"):
     add(f"size_{_k}", partial(payload_sizes, _k))
+for _k, _layouts, _b in (("word32", words.EQUAL_28, 4), ("word32_mixed", words.EQUAL_28 + list(words.MIXED), 4), ("word64", words.EQUAL_60, 8)):
+    ORACLE_SQL[f"size_{_k}"] = f"with recursive {Q.words('Q', _layouts, 8 * _b - 4)} select stream, list_id, sum({_b} * words)::bigint nbytes from wn group by 1, 2"
+ORACLE_SQL["size_interp"] = f"with recursive {T.blocks_sql('Q', 256)}, {Q.interp('b')} select stream, list_id, sum(nbytes)::bigint nbytes from ipb group by 1, 2"
+_ef = "(c * greatest(0, length(bin(u // c)) - 1) + c + (u >> greatest(0, length(bin(u // c)) - 1)) + 1)"
+ORACLE_SQL["size_pef_uniform"] = f"""with {T.blocks_sql("Q", 256)},
+pp as (select row_number() over () k, stream, list_id, vals, n from b), pq as (select k, stream, list_id, vals, unnest(range(0, n, 64)) i from pp),
+pr as (select k, stream, list_id, len(vals[i + 1:i + 64])::bigint c, list_sum(vals[i + 1:i + 64])::bigint u from pq),
+ps as (select *, case when c = u then 0 when u <= {_ef} then u else {_ef} end bits, (c << 2) + case when c = u then 0 when u <= {_ef} then 1 else 2 end head from pr),
+pt as (select k, stream, list_id, sum(ceil(length(bin(head)) / 7.0)::bigint + ceil(length(bin(u)) / 7.0)::bigint) + ceil(sum(bits) / 8.0)::bigint x from ps group by 1, 2, 3)
+select stream, list_id, sum(x)::bigint nbytes from pt group by 1, 2"""
 
 
 def parquet_sizes(s, d):
@@ -347,6 +362,13 @@ for _k in registry.CODECS:
     add(f"roundtrip_{_k}", partial(baseline_round_trip, _k), T.LISTS_SQL["Q"])
 
 
+def clustered_lists(postings, size=256):
+    """Payload rows and the bytes of references; lists and clusters are written once."""
+    rows = written(postings)
+    own = written(registry.clusters(rows))
+    return registry.clustered(rows, size, own), registry.reference_sizes(rows, size, own)
+
+
 def cut_once(postings, size=256):
     """Full blocks and tails, of blocks that are written once."""
     rows = B.split_streams(written(B.cut_both(postings, size)))
@@ -372,14 +394,14 @@ def ans_sizes(s, d):
 
 add("roundtrip_ans_ctx", ans_round_trip, T.LISTS_SQL["S"])
 add("size_ans_ctx", ans_sizes)
-add("roundtrip_clustered_ef", lambda s, d: registry.clustered_decode(registry.clustered(T.quantities(s, d), 256)), f"select list_id, d from ({T.LISTS_SQL['Q']})")
+add("roundtrip_clustered_ef", lambda s, d: registry.clustered_decode(clustered_lists(T.quantities(s, d))[0]), f"select list_id, d from ({T.LISTS_SQL['Q']})")
 
 
 def clustered_sizes(s, d):
     """Bytes of lists, and apart those of the clusters' references (list_id: the cluster)."""
-    rows = T.quantities(s, d)
-    own = registry.clustered(rows, 256).groupBy("list_id").agg(F.sum("nbytes").alias("nbytes"))
-    shared = registry.reference_sizes(rows, 256).select(F.lit("reference").alias("part"), F.col("cluster").alias("list_id"), "nbytes")
+    coded, references = clustered_lists(T.quantities(s, d))
+    own = coded.groupBy("list_id").agg(F.sum("nbytes").alias("nbytes"))
+    shared = references.select(F.lit("reference").alias("part"), F.col("cluster").alias("list_id"), "nbytes")
     return own.select(F.lit("list").alias("part"), "list_id", "nbytes").unionByName(shared)
 
 
@@ -406,6 +428,16 @@ def memoryless_sizes(s, d):
 add("size_memoryless_dict", memoryless_sizes)
 add("roundtrip_memoryless_dict", memoryless_index, T.LISTS_SQL["O"])
 
+# --- column functions
+
+add("fn_gaps_prefix", lambda s, d: B.cut_both(T.quantities(s, d), 64).select("list_id", "block_no", joined(C.prefix_sum("gaps", F.col("base"))).alias("docs"),
+    joined(C.gaps(C.prefix_sum("gaps", F.col("base")))).alias("again")),
+    f"with {T.ranked_sql('Q')} select list_id, (rn - 1) // 64 block_no, string_agg(d::varchar, ',' order by d) docs, string_agg((case when (rn - 1) % 64 = 0 then d else gap end)::varchar, ',' order by d) again from g group by 1, 2")
+add("fn_ones_ahead", lambda s, d: B.cut_both(T.quantities(s, d), 64).select("list_id", "block_no", joined(C.ones_run_ahead("freqs")).alias("ahead")),
+    f"""with {T.blocks_sql("Q", 64)}, pl as (select list_id, block_no, vals, unnest(range(1, n + 1)) i from b where stream = 'freqs'),
+o as (select list_id, block_no, i, coalesce(nullif(list_position(list_transform(vals[i:], lambda x: x <> 1), true), 0) - 1, len(vals) - i + 1) k from pl)
+select list_id, block_no, string_agg(k::varchar, ',' order by i) ahead from o group by 1, 2""")
+
 # --- measures with exact SQL
 
 add("value_profile", lambda s, d: M.value_profile(B.to_streams(T.quantities(s, d))), f"with x as ({_streams}) select stream, v, count(*) n from x group by 1, 2")
@@ -414,9 +446,19 @@ add("entropy_values", lambda s, d: M.value_entropy(B.to_streams(T.suppliers(s, d
 t as (select *, sum(c) over (partition by stream) n from c) select stream, sum(c)::bigint n, round(sum(-c * log2(c / n)) / sum(c), 6) bits from t group by 1""")
 add("tail_share", lambda s, d: B.split_streams(B.cut_both(T.quantities(s, d))).groupBy("stream").agg(F.sum("n").alias("ints"), F.sum(F.when(F.col("n") < 256, F.col("n")).otherwise(0)).alias("in_tails")),
     f"with {T.blocks_sql('Q', 256)} select stream, sum(n)::bigint ints, sum(case when n < 256 then n else 0 end)::bigint in_tails from b group by 1")
-add("entropy_codes", lambda s, d: M.entropy_bits(D.units_frame((x := I.build(T.quantities(s, d), I.Params())).full, x.books)))
-add("total_size", lambda s, d: M.total_size(I.build(T.quantities(s, d), I.Params())))
-add("bits_per_int", lambda s, d: M.bits_per_int(I.build(T.quantities(s, d), I.Params())))
+add("entropy_codes", lambda s, d: M.entropy_bits(D.units_frame((x := I.build(T.quantities(s, d), I.Params())).full, x.books)),
+    f"""with recursive {Q.parse("Q")}, n as (select stream, count(*) n from used group by stream, kind, len, target, cost), t as (select *, sum(n) over (partition by stream) t from n)
+select stream, sum(n)::bigint codes, round(sum(-n * log2(n / t)), 3) bits from t group by stream""")
+add("ints_per_code", lambda s, d: M.ints_per_code(I.build(T.quantities(s, d), I.Params())),
+    f"""with recursive {Q.parse("Q")} select stream, round(sum(case when kind = 'escape' then 1 else len end) / count(*), 6) m, round(sum(case when kind = 'escape' then 1 else len end) / sum(cost), 6) m_units from used group by stream""")
+_parts = f"""with recursive {Q.parse("Q")}, {Q.interp("(select * from b where n < 256)")}, {Q.packed_bytes(8)},
+size_of as (select stream, 'full' part, sum({Q.nbytes(8)})::bigint nbytes, count(*) blocks from un group by stream union all select stream, 'tail', sum(nbytes)::bigint, count(*) from ipb group by stream),
+parts as (select stream, part, nbytes from size_of union all select stream, 'access', 8 * sum(blocks)::bigint from size_of group by stream union all select stream, 'dictionary', dictionary from book)"""
+add("total_size", lambda s, d: M.total_size(I.build(T.quantities(s, d), I.Params())),
+    f"{_parts.replace('parts as (', 'parts0 as (')}, parts as (select stream, part, sum(nbytes)::bigint nbytes from parts0 group by 1, 2) select stream, part, sum(nbytes)::bigint nbytes from parts group by rollup (stream, part)")
+add("bits_per_int", lambda s, d: M.bits_per_int(I.build(T.quantities(s, d), I.Params())),
+    f"""{_parts}, n as (select stream, sum(n)::bigint ints from b group by stream)
+select stream, ints, round(8 * sum(nbytes) filter (part in ('full', 'tail')) / ints, 6) payload_bits, round(8 * sum(nbytes) / ints, 6) total_bits from parts join n using (stream) group by stream, ints""")
 
 # --- retrieval
 
@@ -465,9 +507,7 @@ add("reorder_by_url", lambda s, d: reorder.by_url(T.table(s, d, "pages")),
 
 
 def bisected(s, d):
-    from intlists.sources.store import written
-
-    return reorder.bisect(T.documents(s, d), 3, 2, written)
+    return reorder.bisect(written(T.documents(s, d)))
 
 
 add("reorder_bisect", bisected)

@@ -352,3 +352,70 @@ def _all_tiles_sql():
 
 
 add("udtf_tiles_all", all_tiles, _all_tiles_sql())
+
+
+def decoded_postings(s, d):
+    """A table function that turns two payloads of a block into its postings."""
+    from intlists.baselines import registry
+    from intlists.functions import udfs
+    from intlists.operators import blocks as B
+    from intlists.plans.tables import priorities
+
+    s.udtf.register("postings_of", udfs.Postings)
+    rows = registry.encode(B.split_streams(B.cut_both(priorities(s, d))), "varbyte")
+    of = lambda stream: F.max(F.when(F.col("stream") == stream, F.col("payload"))).alias(stream)
+    rows.groupBy("list_id", "block_no").agg(F.max("base").alias("base"), of("docids"), of("freqs")).createOrReplaceTempView("payload_blocks")
+    return s.sql("select list_id, t.d, t.f from payload_blocks, lateral postings_of(base, docids, freqs) t")
+
+
+def _lists(name: str) -> str:
+    from intlists.plans.tables import LISTS_SQL
+
+    return LISTS_SQL[name]
+
+
+add("udtf_postings", decoded_postings, _lists("O"))
+
+
+def value_bits(s, d):
+    from intlists.functions import udfs
+    from intlists.operators import blocks as B
+    from intlists.plans.tables import quantities
+
+    return udfs.bit_histogram(B.to_streams(quantities(s, d)), "v", ["stream"])
+
+
+def _streams_sql() -> str:
+    from intlists.plans.tables import ranked_sql
+
+    return f"with {ranked_sql('Q')}, x as (select 'docids' stream, list_id, gap v from g union all select 'freqs', list_id, f from g)"
+
+
+add("udaf_bit_histogram", value_bits, f"{_streams_sql()} select stream, length(bin(v)) bits, count(*) n from x group by 1, 2")
+
+
+def widest_values(s, d):
+    from intlists.functions import udfs
+    from intlists.operators import blocks as B
+    from intlists.plans.tables import quantities
+
+    return B.to_streams(quantities(s, d)).groupBy("stream", "list_id").agg(udfs.widest("v").alias("bits"))
+
+
+add("udaf_widest", widest_values, f"{_streams_sql()} select stream, list_id, length(bin(max(v))) bits from x group by 1, 2")
+
+
+def grouped_layouts(s, d):
+    from intlists.functions import udfs
+    from intlists.plans.method_queries import codebook, joined
+
+    return udfs.packed_by_group(codebook(8, s, d)).select("stream", joined("target").alias("target"), "start")
+
+
+def _layout_sql() -> str:
+    from intlists.plans.method_queries import ORACLE_SQL as own
+
+    return own["layout_packed_strings"]
+
+
+add("grouped_layouts", grouped_layouts, _layout_sql())

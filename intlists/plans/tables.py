@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from intlists.operators import postings as P
+from intlists.operators.ordering import running
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,14 +25,19 @@ def pages(spark, sf_dir) -> DataFrame:
 def turns(spark, sf_dir) -> DataFrame:
     """Turns are numbered from 1 in order of conversation and turn."""
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "text")
-    w = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    keys = rows.select("conv_id", "turn").distinct().withColumn("part", F.floor(F.col("conv_id") / 1024))
-    heads = keys.groupBy("part").agg(F.count("*").alias("m")).withColumn("skip", F.coalesce(F.sum("m").over(w), F.lit(0))).drop("m")
-    own = F.row_number().over(Window.partitionBy("part").orderBy("conv_id", "turn"))
-    order = keys.withColumn("rn", own).join(heads, "part").select("conv_id", "turn", (F.col("skip") + F.col("rn") - 1).alias("ord"))
+    order = running(rows.select("conv_id", "turn").distinct(), ["conv_id", "turn"]).select("conv_id", "turn", (F.col("ord") - 1).alias("ord"))
     return P.build(rows.join(order, ["conv_id", "turn"]).select("ord", "text"), "ord", "text")
 
 
+def news(spark, sf_dir) -> DataFrame:
+    """term, d, f of the second collection: English documents and, behind the largest of
+    their numbers, all turns."""
+    docs = table(spark, sf_dir, "documents").where("lang = 'en'")
+    own = P.build(docs, "doc_id", "text")
+    top = docs.agg(F.coalesce(F.max("doc_id") + 1, F.lit(0))).first()[0]
+    return own.unionByName(turns(spark, sf_dir).withColumn("d", F.col("d") + F.lit(top)))
+
+
 def quantities(spark, sf_dir) -> DataFrame:
     """list_id, d, f"""
     return P.from_pairs(table(spark, sf_dir, "lineitem"), F.col("l_quantity").cast("bigint"), F.col("l_orderkey") + 1)
@@ -47,16 +53,22 @@ def priorities(spark, sf_dir) -> DataFrame:
 
 def event_types(spark, sf_dir) -> DataFrame:
     rows = table(spark, sf_dir, "events").select("event_type", "ts")
-    kinds = rows.select("event_type").distinct().withColumn("list_id", F.row_number().over(Window.orderBy("event_type")).cast("bigint"))
+    kinds = running(rows.select("event_type").distinct(), ["event_type"], name="list_id")
     minute = F.expr("timestampdiff(MINUTE, timestamp_ntz'2024-01-01 00:00:00', ts)") + 1
-    return P.from_pairs(rows.join(F.broadcast(kinds), "event_type"), F.col("list_id"), minute)
+    return P.from_pairs(rows.join(kinds, "event_type"), F.col("list_id"), minute)
 
 
 def parts(spark, sf_dir) -> DataFrame:
     return P.from_pairs(table(spark, sf_dir, "lineitem"), F.col("l_partkey"), F.col("l_orderkey") + 1)
 
 
-LISTS = {"Q": quantities, "S": suppliers, "O": priorities, "E": event_types, "P": parts}
+def event_times(spark, sf_dir) -> DataFrame:
+    """Documents are microseconds since 1970, too large for 32 bits."""
+    rows = table(spark, sf_dir, "events").select((F.col("user_id") % 7).alias("list_id"), F.unix_micros(F.col("ts").cast("timestamp")).alias("d"))
+    return rows.groupBy("list_id", "d").agg(F.count("*").alias("f"))
+
+
+LISTS = {"Q": quantities, "S": suppliers, "O": priorities, "E": event_types, "P": parts, "W": event_times}
 
 _WORDS = "regexp_extract_all(lower({0}), '[\\p{{L}}\\p{{N}}]+')"
 TERMS_SQL = {
@@ -64,11 +76,14 @@ TERMS_SQL = {
     "pages": "select term, d, count(*) f from (select page_id + 1 d, unnest(" + _WORDS.format("regexp_replace(html, '<[^>]*>', ' ', 'g')") + ") term from pages) group by term, d",
     "turns": f"select term, d, count(*) f from (select d, unnest({_WORDS.format('text')}) term from (select text, dense_rank() over (order by conv_id, turn) d from conversations)) group by term, d",
 }
+TERMS_SQL["news"] = f"""select term, d, count(*) f from (select doc_id + 1 d, unnest({_WORDS.format('text')}) term from documents where lang = 'en'
+union all select d, unnest({_WORDS.format('text')}) from (select text, dense_rank() over (order by conv_id, turn) + (select coalesce(max(doc_id) + 1, 0) from documents where lang = 'en') d from conversations)) group by term, d"""
 LISTS_SQL = {
     "Q": "select l_quantity::bigint list_id, l_orderkey + 1 d, count(*) f from lineitem group by 1, 2",
     "S": "select l_suppkey list_id, l_orderkey + 1 d, count(*) f from lineitem group by 1, 2",
     "O": "select substr(o_orderpriority, 1, 1)::bigint list_id, o_orderkey + 1 d, count(*) f from orders group by 1, 2",
     "E": "select list_id, date_diff('minute', timestamp '2024-01-01', ts) + 1 d, count(*) f from (select ts, dense_rank() over (order by event_type) list_id from events) group by 1, 2",
+    "W": "select user_id % 7 list_id, epoch_us(ts) d, count(*) f from events group by 1, 2",
     "P": "select l_partkey list_id, l_orderkey + 1 d, count(*) f from lineitem group by 1, 2",
 }
 
@@ -95,7 +110,7 @@ def targets_sql(name: str, size: int, width: int, period="exhaustive") -> str:
         step, weight, rows = str(period), f"{period} // len", f"b where n = {size}"
     else:
         step, weight = str(size), f"{period} // len"
-        rows = f"b where n = {size} and ((list_id % 1000003) * 7919 + block_no) % {period // size} = 0"
+        rows = f"(select * from b where n = {size} qualify (row_number() over (partition by stream order by list_id, block_no) - 1) % {period // size} = 0)"
     return blocks_sql(name, size) + f""",
 tl as (select stream, vals, unnest({lengths}) len from {rows}),
 ti as (select stream, vals, len, unnest(range(0, {size} - len + 1, {step})) i from tl),

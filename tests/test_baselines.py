@@ -73,6 +73,7 @@ def test_references_are_charged(spark):
     sizes = {(r.part, r.list_id): r.nbytes for r in plans.queries()["size_clustered_ef"](spark, sf).collect()}
     rows = tables.quantities(spark, sf)
     own = registry.clusters(rows)
+    assert 1 < own.select("cluster").distinct().count() < own.count()
     held = {r.cluster: r.n for r in registry.references(rows, own).groupBy("cluster").agg(F.count("*").alias("n")).collect()}
     assert held and {k for part, k in sizes if part == "reference"} == held.keys()
     assert all(sizes["reference", k] > 0 for k in held)

@@ -12,8 +12,10 @@ SF = "/root/testdata/sf0.001"
 
 
 def test_speed_counts_tails_dictionaries_and_access(spark):
-    got = {r.codec: r for r in workloads.codec_speed(spark, SF).collect()}
-    assert got.keys() == {*registry.CODECS, "ans_ctx", "tdict_b8_w8", "tdict_b8_w16", "tdict_b16_w8", "tdict_b16_w16"}
+    points = workloads.codec_speed(spark, SF)
+    assert points.groupBy("codec").count().where("count <> 2").count() == 0  # both streams
+    got = {r.codec: r for r in workloads.both_streams(points).collect()}
+    assert got.keys() == {*registry.CODECS, "ans_ctx", *(f"tdict_b{b}_w{w}{m}" for b in (8, 16) for w in (8, 16) for m in ("", "_optimal"))}
     rows = B.split_streams(B.cut_both(tables.suppliers(spark, SF))).agg(F.count("*").alias("blocks"), F.sum("n").alias("ints"), F.sum(F.when(F.col("n") < 256, F.col("n")).otherwise(0)).alias("tails")).first()
     for codec, r in got.items():
         assert r.size == r.payload + r.tails + r.dictionary + r.access and r.access == M.ACCESS * rows.blocks
