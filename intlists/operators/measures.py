@@ -102,7 +102,7 @@ def length_profile(logical: DataFrame, codebook: DataFrame) -> DataFrame:
     entries = book.groupBy("stream", "kind", "len").agg(F.count("*").alias("entries"))
     rows = entries.join(used, ["stream", "kind", "len"], "left").na.fill(0, ["codes", "ints"])
     w = Window.partitionBy("stream")
-    return rows.select("stream", "kind", "len", "entries", "codes", "ints", *[F.round(100 * F.col(c) / F.sum(c).over(w), 4).alias(f"{c}_percent") for c in ("entries", "codes", "ints")])
+    return rows.select("stream", "kind", "len", "entries", "codes", "ints", *[F.round(F.try_divide(100 * F.col(c), F.sum(c).over(w)), 4).alias(f"{c}_percent") for c in ("entries", "codes", "ints")])
 
 
 def entropy_bits(logical: DataFrame) -> DataFrame:

@@ -200,7 +200,7 @@ def decode_model(s, d, name="Q"):
             m = {r.stream: r.m for r in M.ints_per_code(index).collect()}
             timed = M.kernel_seconds(index, "rectangular", "constant")
             cost = 1e9 * sum(t["seconds"] for t in timed.values()) / max(1, sum(t["codes"] for t in timed.values()))
-            rows += [(b, width, st, float(m[st]), float(cost), float(M.predict_decode(cost, m[st])), float(1e9 * t["seconds"] / t["ints"])) for st, t in timed.items()]
+            rows += [(b, width, st, float(m[st]), float(cost), float(M.predict_decode(cost, m[st])), float(1e9 * t["seconds"] / t["ints"])) for st, t in timed.items() if st in m]
     return s.createDataFrame(rows, "b int, width int, stream string, m double, ns_per_code double, predicted double, actual double")
 
 
@@ -280,6 +280,8 @@ def block_map(s, d, name="Q"):
     full = B.cut(source(name, s, d))[0].where("stream = 'docids'")
     book = I.train(full, I.Params(b=16))["docids"][0]
     top = full.groupBy("list_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "list_id").first()
+    if top is None:  # no list fills a block
+        return s.createDataFrame([], "row int, col int, gap bigint, kind string, len int")
     rows = full.where(F.col("list_id") == top.list_id).orderBy("block_no").limit(8).collect()
     vals = np.array([r.vals for r in rows])
     out, lengths = [], book.lengths()
