@@ -110,7 +110,7 @@ def test_notices_against_plain_edit_distances():
     """A notice is found if and only if some stretch is within its edits; spans tell true edits."""
     rng = random.Random(12)
     seen = missed = 0
-    for n in range(400):
+    for n in range(600):
         k = rng.randrange(len(license_scan.NOTICES))
         notice, _, errors = license_scan.NOTICES[k]
         text = list(notice)
@@ -148,7 +148,7 @@ def test_labels_and_spans_of_documents(spark):
     for r in license_scan.scan(docs(spark, texts)).collect():
         notice, label, _ = license_scan.NOTICES[r.doc_id % len(license_scan.NOTICES)]
         own = next(x for x in r.spans if x.notice == notice)
-        before = len(re.findall(WORD, texts[r.doc_id].split(" - ")[0]))
+        before = len(re.findall(WORD, texts[r.doc_id].split(" - ")[0].lower()))
         assert own.edits == 1 and (own.first_word, own.last_word) == (before, before + len(notice.split()) - 1)
         known = {lab for n, lab, _ in license_scan.NOTICES if n in {x.notice for x in r.spans}}
         assert set(filter(None, r.labels.split(","))) == known | set(filter(None, r.base_labels.split(","))) and label in known
