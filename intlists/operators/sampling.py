@@ -70,7 +70,8 @@ def bottom_k(blocks: DataFrame, width: int, capacity: int, seed: int = 1) -> Dat
 
 
 def approx_targets(blocks: DataFrame, width: int, k: int) -> DataFrame:
-    """Bounded-space counting with Spark's mergeable heavy-hitter sketch, per length. len, target (text), freq."""
-    rows = _tiles(blocks, width, "exhaustive", []).select("len", F.concat_ws(",", F.col("target").cast("array<string>")).alias("t"))
-    rows = rows.groupBy("len").agg(F.expr(f"approx_top_k(t, {k}, {max(8 * k, 1000)})").alias("top"))
-    return rows.select("len", F.inline("top")).toDF("len", "target", "freq")
+    """Bounded-space counting with Spark's mergeable heavy-hitter sketch, per stream and
+    length. stream, len, target (text), freq."""
+    rows = _tiles(blocks, width, "exhaustive", ["stream"]).select("stream", "len", F.concat_ws(",", F.col("target").cast("array<string>")).alias("t"))
+    rows = rows.groupBy("stream", "len").agg(F.expr(f"approx_top_k(t, {k}, {max(8 * k, 1000)})").alias("top"))
+    return rows.select("stream", "len", F.inline("top")).toDF("stream", "len", "target", "freq")

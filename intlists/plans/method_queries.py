@@ -94,7 +94,7 @@ ti as (select *, unnest(range(0, (256 - len) // len + 1)) a from tl),
 k as (select *, ((((list_id % 1000003) * 1000003 + block_no * 8191 + a * 127 + len * 31 + 1) % 2147483647) * 48271) % 2147483647 h from ti),
 t as (select stream, len, vals[a * len + 1:a * len + len] target from k order by h, stream, list_id, block_no, len, a limit 500)
 select stream, len, {text("target")} target, count(*) freq from t group by all""")
-add("targets_sketch", lambda s, d: sampling.approx_targets(full_blocks("Q")(s, d).where("stream = 'docids'"), 4, 20))
+add("targets_sketch", lambda s, d: sampling.approx_targets(full_blocks("Q")(s, d), 4, 20))
 
 
 def chosen(name, b, score, s, d, by=("stream",), width=16):
@@ -120,15 +120,18 @@ r as (select *, row_number() over (partition by stream, context order by freq de
 select stream, context, rank::integer as rank, len, {text("target")} target, freq from r where rank <= 248""")
 
 
+def by_stream(s, rows, choose):
+    """The strings that `choose` finds for each stream, in its order. A book's size bounds them."""
+    got = {st: choose(rows.where(F.col("stream") == st)) for st in ("docids", "freqs")}
+    return s.createDataFrame([(st, i, len(t), ",".join(map(str, t))) for st, own in got.items() for i, t in enumerate(own)], "stream string, rank int, len int, target string")
+
+
 def adaptive(s, d):
-    counts = sampling.count_targets(full_blocks("Q")(s, d).where("stream = 'docids'"), 16)
-    got = select.adaptive(counts, 248)
-    return s.createDataFrame([(i, len(t), ",".join(map(str, t))) for i, t in enumerate(got)], "rank int, len int, target string")
+    return by_stream(s, sampling.count_targets(full_blocks("Q")(s, d), 16), lambda counts: select.adaptive(counts, 248))
 
 
 def pair_merged(s, d):
-    got = select.pair_merge(full_blocks("O")(s, d).where("stream = 'docids'"), 64, 8)
-    return s.createDataFrame([(i, len(t), ",".join(map(str, t))) for i, t in enumerate(got)], "rank int, len int, target string")
+    return by_stream(s, full_blocks("O")(s, d), lambda full: select.pair_merge(full, 64, 8))
 
 
 def likeliest(full, k, width=16):
@@ -140,8 +143,7 @@ def likeliest(full, k, width=16):
 
 
 def memoryless(s, d):
-    got = likeliest(full_blocks("O")(s, d).where("stream = 'docids'"), 256)
-    return s.createDataFrame([(i, len(t), ",".join(map(str, t))) for i, t in enumerate(got)], "rank int, len int, target string")
+    return by_stream(s, full_blocks("O")(s, d), lambda full: likeliest(full, 256))
 
 
 add("dict_adaptive", adaptive)
@@ -198,36 +200,38 @@ for _name, _sql in (("loglog", _ctx), ("log2", "(length(bin(list_max(vals))) - 1
 # --- parsing
 
 
-def parsed(name, method, s, d, book=None, stream=None):
+def parsed(name, method, s, d, book=None):
     full = full_blocks(name)(s, d)
-    if stream:
-        full = full.where(F.col("stream") == stream)
     books = {st: own[0] for st, own in I.train(full, I.Params(b=8)).items()}
     if book:
         books = {st: book(b) for st, b in books.items()}
     return E.parse_units(full, books, method).select("stream", "list_id", "block_no", "units")
 
 
-_edges = f"""{T.targets_sql("O", 256, 16)},
+def parse_sql(name):
+    """CTEs `greedy` and `optimal`: units of each full block under the parses of one book a stream, b = 8."""
+    return f"""{T.targets_sql(name, 256, 16)},
 dict as (select stream, target, len from (select *, row_number() over (partition by stream order by freq desc, len desc, target) as rank from c) where rank <= 248),
-fb as (select row_number() over (order by stream, list_id, block_no) k, stream, list_id, block_no, vals from b where n = 256 and stream = 'docids'),
+fb as materialized (select row_number() over (order by stream, list_id, block_no) k, stream, list_id, block_no, vals from b where n = 256),
 win as (select k, stream, vals, len, unnest(range(0, 256 - len + 1)) i from (select *, unnest([1, 2, 4, 8, 16, 32, 64, 128, 256]) len from fb)),
-hit as (select k, i, win.len, 1 cost from win join dict on dict.stream = win.stream and dict.len = win.len and dict.target = vals[i + 1:i + win.len]),
+hit as materialized (select k, i, win.len, 1 cost from win join dict on dict.stream = win.stream and dict.len = win.len and dict.target = vals[i + 1:i + win.len]),
 ones as (select k, i, len, 1 cost from win where len >= 32 and vals[i + 1] = 1 and vals[i + len] = 1 and list_max(vals[i + 1:i + len]) = 1),
 esc as (select k, i, 1 len, 1 + greatest(1, ceil(length(bin(vals[i + 1] - 1)) / 8.0)::bigint) cost from win where len = 1),
-edge as (select * from hit union all select * from ones union all select * from esc)"""
-add("parse_greedy", partial(parsed, "O", "greedy", stream="docids"), f"""with recursive {_edges},
-best as (select k, i, max(len) len, arg_max(cost, len * 100 - cost) cost from edge group by k, i),
-hop as (select k, 0::bigint i, 0::bigint units from fb union all select h.k, h.i + e.len, h.units + e.cost from hop h join best e on e.k = h.k and e.i = h.i where h.i < 256)
-select stream, list_id, block_no, max(units)::bigint units from hop join fb on fb.k = hop.k group by all""")
-add("parse_optimal", partial(parsed, "O", "optimal", stream="docids"), f"""with recursive {_edges},
-ends as (select k, i + len e, list({{'s': i, 'c': cost}}) x from edge group by 1, 2),
+edge as materialized (select * from hit union all select * from ones union all select * from esc),
+best as materialized (select k, i, max(len) len, arg_max(cost, len * 100 - cost) cost from edge group by k, i),
+hop as (select k, 0::bigint i, 0::bigint units from fb union all select h.k, h.i + e.len, h.units + e.cost from hop h join best e on e.k = h.k and e.i = h.i where h.i < 256),
+greedy as (select stream, list_id, block_no, max(units)::bigint units from hop join fb on fb.k = hop.k group by all),
+ends as materialized (select k, i + len e, list({{'s': i, 'c': cost}}) x from edge group by 1, 2),
 dp as (select k, 0::bigint i, [0::bigint] costs from fb union all
-  select d.k, d.i + 1, list_append(d.costs, list_min(list_transform(x, lambda y: d.costs[y.s + 1] + y.c))::bigint) from dp d join ends on ends.k = d.k and ends.e = d.i + 1)
-select stream, list_id, block_no, costs[257] units from dp join fb on fb.k = dp.k where i = 256""")
-for _method in ("greedy", "optimal"):  # both streams
-    add(f"parse_{_method}_both", partial(parsed, "O", _method), ORACLE_SQL[f"parse_{_method}"].replace(" and stream = 'docids'", ""))
-add("parse_gain", lambda s, d: M.parse_gain(parsed("Q", "greedy", s, d), parsed("Q", "optimal", s, d)))
+  select d.k, d.i + 1, list_append(d.costs, list_min(list_transform(x, lambda y: d.costs[y.s + 1] + y.c))::bigint) from dp d join ends on ends.k = d.k and ends.e = d.i + 1),
+optimal as (select stream, list_id, block_no, costs[257] units from dp join fb on fb.k = dp.k where i = 256)"""
+
+
+for _method in ("greedy", "optimal"):
+    add(f"parse_{_method}", partial(parsed, "O", _method), f"with recursive {parse_sql('O')} select * from {_method}")
+add("parse_gain", lambda s, d: M.parse_gain(parsed("Q", "greedy", s, d), parsed("Q", "optimal", s, d)),
+    f"""with recursive {parse_sql('Q')} select stream, sum(g.units)::bigint greedy_units, sum(o.units)::bigint optimal_units, sum(g.units - o.units)::bigint saved
+from greedy g join optimal o using (stream, list_id, block_no) group by stream""")
 add("parse_no_runs", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, runs=[])), f"with recursive {Q.parse('O', runs=False)} select * from un")
 add("parse_one_escape", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, b.targets, escapes=1)), f"with recursive {Q.parse('O')} select * from un")
 add("parse_escape_only", partial(parsed, "O", "greedy", book=lambda b: K.Book(b.b, b.width, b.size, [], runs=[])),

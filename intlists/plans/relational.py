@@ -64,18 +64,16 @@ same("join_cross_dims", "select r_name, n_name from region cross join nation")
 same("join_theta_nl", "select s_suppkey, count(*) as n from supplier join customer on s_acctbal < c_acctbal - 5000 group by s_suppkey")
 same("join_multiway", """select r_name, count(*) as n, cast(sum(l_quantity) as bigint) as q from region join nation on r_regionkey = n_regionkey join customer on c_nationkey = n_nationkey
 join orders on o_custkey = c_custkey join lineitem on l_orderkey = o_orderkey group by r_name""")
-add("join_null_safe", lambda s, d: (lambda a: a.join(a.toDF("i2", "k2"), F.col("k").eqNullSafe(F.col("k2"))).select("i", "i2"))(table(s, d, "labels").where("doc_id < 60").select(F.col("doc_id").alias("i"), F.when(F.col("quality") == 1, F.col("toxic")).alias("k"))),
-    "with a as (select doc_id i, case when quality = 1 then toxic end k from labels where doc_id < 60) select a.i, b.i i2 from a join a b on a.k is not distinct from b.k")
 
 
 def null_safe_pairs(s, d):
-    """All labels: the whole of `join_null_safe`, with doc_id beside the nullable key."""
+    """All labels, by doc_id and a nullable key."""
     a = table(s, d, "labels").select(F.col("doc_id").alias("i"), F.when(F.col("quality") == 1, F.col("toxic")).alias("k"))
     b = a.toDF("i2", "k2")
     return a.join(b, (F.col("i") == F.col("i2")) & F.col("k").eqNullSafe(F.col("k2"))).select("i", "i2", "k")
 
 
-add("join_null_safe_all", null_safe_pairs,
+add("join_null_safe", null_safe_pairs,
     "with a as (select doc_id i, case when quality = 1 then toxic end k from labels) select a.i, b.i i2, a.k from a join a b on a.i = b.i and a.k is not distinct from b.k")
 
 
@@ -188,7 +186,7 @@ add("sample_hash_bottom_k", lambda s, d: table(s, d, "orders").select("o_orderke
 add("sample_bernoulli", lambda s, d: table(s, d, "orders").sample(0.1, 7).select("o_orderkey"))
 add("sample_stratified", lambda s, d: table(s, d, "events").sampleBy("event_type", {"click": 0.2, "view": 0.1}, 7).select("event_id", "event_type"))
 add("reshape_unpivot", lambda s, d: table(s, d, "labels").unpivot("doc_id", ["quality", "toxic"], "name", "mark"), "select doc_id, 'quality' as name, quality mark from labels union all select doc_id, 'toxic', toxic from labels")
-add("reshape_posexplode", lambda s, d: table(s, d, "documents").select("doc_id", F.posexplode(F.slice(F.split("text", " "), 1, 3)).alias("pos", "word")), "select doc_id, unnest(range(0, least(3, len(string_split(text, ' ')))))::int pos, unnest(string_split(text, ' ')[1:3]) word from documents")
+add("reshape_posexplode", lambda s, d: table(s, d, "documents").select("doc_id", F.posexplode(F.split("text", " ")).alias("pos", "word")), "select doc_id, unnest(range(0, len(string_split(text, ' '))))::int pos, unnest(string_split(text, ' ')) word from documents")
 add("reshape_inline", lambda s, d: table(s, d, "labels").select("doc_id", F.inline(F.array(F.struct(F.lit("q").alias("k"), F.col("quality").alias("v")), F.struct(F.lit("t").alias("k"), F.col("toxic").alias("v"))))), "select doc_id, 'q' k, quality v from labels union all select doc_id, 't', toxic from labels")
 add("reshape_transpose", lambda s, d: table(s, d, "region").select("r_regionkey", "r_name").transpose())
 
@@ -206,7 +204,7 @@ add("fn_bit", lambda s, d: table(s, d, "orders").select("o_orderkey", F.shiftlef
 
 
 def array_functions(s, d):
-    words = F.slice(F.split("text", " "), 1, 12)
+    words = F.split("text", " ")
     return table(s, d, "documents").select(
         "doc_id", F.size(F.array_distinct(words)).alias("n"), F.array_max(F.transform(words, lambda w: F.length(w))).alias("m"), F.array_position(words, "the").cast("int").alias("p"),
         F.concat_ws(",", F.array_sort(words)).alias("s"), F.arrays_overlap(words, F.array(F.lit("the"), F.lit("la"))).alias("o"),
@@ -214,7 +212,7 @@ def array_functions(s, d):
 
 
 add("fn_array", array_functions,
-    "with x as (select doc_id, string_split(text, ' ')[1:12] w from documents) select doc_id, len(list_distinct(w))::int n, list_max(list_transform(w, lambda y: length(y)))::int m, coalesce(list_position(w, 'the'), 0)::int p, array_to_string(list_sort(w), ',') s, list_has_any(w, ['the', 'la']) o from x")
+    "with x as (select doc_id, string_split(text, ' ') w from documents) select doc_id, len(list_distinct(w))::int n, list_max(list_transform(w, lambda y: length(y)))::int m, coalesce(list_position(w, 'the'), 0)::int p, array_to_string(list_sort(w), ',') s, list_has_any(w, ['the', 'la']) o from x")
 add("fn_hof", lambda s, d: table(s, d, "embeddings").select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).alias("positive"), F.exists("embedding", lambda x: x > 2).alias("big"), F.forall("embedding", lambda x: x > -5).alias("all_"), F.aggregate(F.transform("embedding", lambda x: F.floor(x * 10)), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("total")),
     "select vec_id, len(list_filter(embedding, lambda x: x > 0))::int positive, len(list_filter(embedding, lambda x: x > 2)) > 0 big, len(list_filter(embedding, lambda x: x > -5)) = len(embedding) all_, list_sum(list_transform(embedding, lambda x: floor(x * 10)::bigint))::bigint total from embeddings")
 add("fn_map", lambda s, d: table(s, d, "nation").groupBy("n_regionkey").agg(F.map_from_entries(F.collect_list(F.struct("n_name", "n_nationkey"))).alias("m")).select("n_regionkey", F.size(F.map_keys("m")).alias("n"), F.size(F.map_filter("m", lambda k, v: v > 10)).alias("late"), F.aggregate(F.map_values(F.transform_values("m", lambda k, v: v * 2)), F.lit(0), lambda a, x: a + x).alias("twice")),
@@ -315,27 +313,8 @@ def _blocks_text():
 add("udf_codec", user_functions, _blocks_text())
 
 
-def table_function(s, d):
-    from intlists.functions import udfs
-    from intlists.operators import blocks as B
-    from intlists.plans.tables import priorities
-
-    s.udtf.register("tiles", udfs.Tiles)
-    B.cut(priorities(s, d))[0].where("stream = 'docids' and block_no = 0").createOrReplaceTempView("head_blocks")
-    return s.sql("select list_id, t.pos, t.target from head_blocks, lateral tiles(vals, 64) t")
-
-
-def _tiles_sql():
-    from intlists.plans.tables import blocks_sql
-
-    return f"with {blocks_sql('O', 256)}, x as (select list_id, vals, unnest(range(0, 193, 64)) pos from b where stream = 'docids' and block_no = 0 and n = 256) select list_id, pos::int pos, array_to_string(vals[pos + 1:pos + 64], ',') target from x"
-
-
-add("udtf_tiles", table_function, _tiles_sql())
-
-
 def all_tiles(s, d):
-    """`udtf_tiles` on all full blocks of both streams."""
+    """A table function over all full blocks of both streams."""
     from intlists.functions import udfs
     from intlists.operators import blocks as B
     from intlists.plans.tables import priorities
@@ -351,7 +330,7 @@ def _all_tiles_sql():
     return f"with {blocks_sql('O', 256)}, x as (select stream, list_id, block_no, vals, unnest(range(0, 193, 64)) pos from b where n = 256) select stream, list_id, block_no, pos::int pos, array_to_string(vals[pos + 1:pos + 64], ',') target from x"
 
 
-add("udtf_tiles_all", all_tiles, _all_tiles_sql())
+add("udtf_tiles", all_tiles, _all_tiles_sql())
 
 
 def decoded_postings(s, d):

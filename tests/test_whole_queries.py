@@ -18,10 +18,10 @@ def duck():
     return con
 
 
-@pytest.mark.parametrize("key", ["join_null_safe_all", "udtf_tiles_all", "parse_greedy_both", "parse_optimal_both"])
+@pytest.mark.parametrize("key", ["join_null_safe", "udtf_tiles", "parse_greedy", "parse_optimal", "reshape_posexplode", "fn_array"])
 def test_whole_query_equals_its_sql(spark, duck, key):
     sql = registry.oracle_sql()[key]
-    assert "stream = 'docids'" not in sql and "doc_id < 60" not in sql and "block_no = 0" not in sql
+    assert "stream = 'docids'" not in sql and "[1:" not in sql and "doc_id < 60" not in sql and "block_no = 0" not in sql
     df = registry.queries()[key](spark, SF)
     names = sorted(df.columns)
     got = sorted((tuple(r[c] for c in names) for r in df.collect()), key=str)
@@ -59,5 +59,5 @@ def test_memoryless_size_and_round_trip(spark, duck):
     assert {p for _, p in sizes} == {"full", "tail", "access", "dictionary", None} and all(v > 0 for v in sizes.values())
     got = sorted(tuple(r) for r in registry.queries()["roundtrip_memoryless_dict"](spark, SF).select("list_id", "d", "f").collect())
     assert got == sorted(duck.execute(f"select list_id, d, f from ({registry.oracle_sql()['roundtrip_memoryless_dict']})").fetchall())
-    lengths = {r.len for r in registry.queries()["dict_memoryless"](spark, SF).collect()}
-    assert lengths - {1, 2, 4, 8, 16}
+    rows = registry.queries()["dict_memoryless"](spark, SF).collect()
+    assert {r.len for r in rows} - {1, 2, 4, 8, 16} and {r.stream for r in rows} == {"docids", "freqs"}
