@@ -31,3 +31,15 @@ def test_tails_of_several_batches_and_of_quiet_lists(spark, tmp_path):
             assert r.n == len(r.docs.split(","))
         assert {k: sorted(v) for k, v in held.items()} == {k: list(range(n)) for k, n in ((1, 70), (2, 20), (3, 5))}
         assert len({(r.list_id, r.block_no) for r in got}) == len(got)
+
+
+def test_streams_of_folders_equal_their_sql(spark, tmp_path):
+    con = duckdb.connect()
+    for name in ("documents", "orders", "events"):
+        spark.read.parquet(f"{SF}/{name}.parquet").repartition(3).write.parquet(str(tmp_path / f"{name}.parquet"))
+        con.execute(f"create view {name} as select * from '{SF}/{name}.parquet'")
+    for name in ("stream_stateless_words", "stream_all_blocks", "stream_dedup"):
+        got = registry.queries()[name](spark, str(tmp_path))
+        want = con.execute(registry.oracle_sql()[name])
+        cols = [c[0] for c in want.description]
+        assert sorted(map(tuple, got.select(cols).collect())) == sorted(want.fetchall())
