@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 
 from intlists.baselines import entropy, registry, sets
+from intlists.operators import blocks as B
 
 
 def samples():
@@ -78,3 +79,29 @@ def test_references_are_charged(spark):
     assert held and {k for part, k in sizes if part == "reference"} == held.keys()
     assert all(sizes["reference", k] > 0 for k in held)
     assert len([k for part, k in sizes if part == "list"]) == own.count()
+
+
+@pytest.mark.parametrize("name", ("pfor", "optpfor", "pef", "pef_uniform"))
+def test_whole_batches_equal_single_blocks(name):
+    codec, blocks = registry.CODECS[name], samples()
+    assert codec.encode_many
+    offs = np.cumsum([0, *map(len, blocks)])
+    data, at = registry.encode_batch(codec, np.concatenate(blocks), offs)
+    assert [data[a:b].tobytes() for a, b in zip(at, at[1:], strict=False)] == [codec.encode(v) for v in blocks]
+    assert registry.decode_batch(codec, data, at, np.diff(offs)).tolist() == np.concatenate(blocks).tolist()
+
+
+def test_sizes_without_payloads_equal_payloads(spark):
+    rng = np.random.default_rng(4)
+    docs = [(k, int(d)) for k in range(12) for d in np.unique(rng.choice(1 + 40 * (k % 4 + 1), 1 + 20 * k % 90)) + 1 + 1000 * (k % 3)]
+    postings = spark.createDataFrame([(k, d, 1 + d % 5) for k, d in docs], "list_id bigint, d bigint, f bigint")
+    own = spark.createDataFrame([(k, k // 5) for k in range(12)], "list_id bigint, cluster bigint")
+    key = ("list_id", "block_no", "n", "base", "nbytes")
+    want = registry.clustered(postings, 16, own).select(*key).collect()
+    assert len(want) > 12 and sorted(registry.clustered_sizes(postings, 16, own).select(*key).collect()) == sorted(want)
+    rows = B.split_streams(B.cut_both(postings, 16))
+    got = {(r.codec, r.stream): (r.ints, r.nbytes) for r in registry.sizes(rows, ("pef", "varbyte")).collect()}
+    for name in ("pef", "varbyte"):
+        for r in registry.encode(rows, name).groupBy("stream").agg({"n": "sum", "nbytes": "sum"}).collect():
+            assert got.pop((name, r.stream)) == (r["sum(n)"], r["sum(nbytes)"])
+    assert not got
