@@ -4,8 +4,10 @@ from pyspark.sql import functions as F
 
 from intlists.baselines import registry
 from intlists.operators import blocks as B
+from intlists.operators import encode as E
 from intlists.operators import index as I
 from intlists.operators import measures as M
+from intlists.operators import sampling
 from intlists.plans import tables, workloads
 
 SF = "/root/testdata/sf0.001"
@@ -33,3 +35,19 @@ def test_kernel_runs_over_all_blocks(spark):
         got = M.kernel_seconds(index, "rectangular", copy)
         for st, t in got.items():
             assert t["ints"] == 5000 * 32 and (t["ints"], t["codes"], t["patches"]) == codes[st] and t["seconds"] > 0
+
+
+def test_sizes_of_many_books_equal_their_payloads(spark):
+    postings = spark.createDataFrame([(k, 1 + i * (1 + k % 3) + i // 5, 1 + (i * k) % 70_000) for k in range(6) for i in range(70)], "list_id bigint, d bigint, f bigint")
+    full = B.split_streams(B.cut_both(postings, 16)).where("n = 16")
+    counts = sampling.count_targets(full, 16, size=16)
+    made = []
+    for b, width in ((8, 4), (12, 8), (16, 16)):
+        p = I.Params(b=b, width=width, size=16, score="volume")
+        made.append(I.train(full, p, counts))
+        assert [made[-1][st][0].targets for st in ("docids", "freqs")] == [I.train(full, p)[st][0].targets for st in ("docids", "freqs")]
+    got = {(r.number, r.stream): (r.ints, r.nbytes) for r in E.sizes(full, [{st: x[0] for st, x in own.items()} for own in made]).collect()}
+    for i, own in enumerate(made):
+        for r in E.encode(full, own).groupBy("stream").agg(F.sum("n").alias("n"), F.sum("nbytes").alias("b")).collect():
+            assert got.pop((i, r.stream)) == (r.n, r.b)
+    assert not got
