@@ -51,3 +51,16 @@ def test_sizes_of_many_books_equal_their_payloads(spark):
         for r in E.encode(full, own).groupBy("stream").agg(F.sum("n").alias("n"), F.sum("nbytes").alias("b")).collect():
             assert got.pop((i, r.stream)) == (r.n, r.b)
     assert not got
+
+
+def test_reordering_counts_gaps_of_terms(spark, monkeypatch):
+    """Gamma bits of each order from the blocks that are cut anyway: no window over the postings of terms."""
+    from intlists.functions import columns as C
+    from intlists.operators import postings as P
+
+    with monkeypatch.context() as m:
+        m.setattr(P, "to_gaps", None)
+        got = {r.order: (r.postings, r.gamma_bits) for r in workloads.reordering(spark, SF).collect()}
+    natural = tables.documents(spark, SF)
+    n, bits = P.to_gaps(natural, "term").agg(F.count("*"), F.sum(2 * C.bit_length32("gap") - 1)).first()
+    assert got["natural"] == (n, bits) and {x[0] for x in got.values()} == {n}
